@@ -3,13 +3,21 @@
 from __future__ import annotations
 
 from sharebatch.llm.exact_dedup import OP1_SQL, op1_exact_dedup
+from sharebatch.llm.line_dedup import OP4_SQL, op4_line_dedup
+from sharebatch.llm.mixing import op5_mixing
+from sharebatch.llm.quality import OP2_SQL, op2_quality_rules
 from sharebatch.llm.sharding import op10_sharding
 
 QUERIES = {
     "op1_exact_dedup": op1_exact_dedup,
+    "op2_quality_rules": op2_quality_rules,
+    "op4_line_dedup": op4_line_dedup,
+    "op5_mixing": op5_mixing,
     "op10_sharding": op10_sharding,
 }
 
 ORACLE_SQL = {
     "op1_exact_dedup": OP1_SQL,
+    "op2_quality_rules": OP2_SQL,
+    "op4_line_dedup": OP4_SQL,
 }
