@@ -13,10 +13,12 @@ go by doc_id and size, equal rows are interchangeable; an empty table gives an e
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from sharebatch.llm.common import BLANKS, documents, materialise
+from sharebatch.llm.common import BLANKS, documents, join_groups, materialise
 
 WEIGHTS = (3, 1, 2)
 BUDGET = 1.5
@@ -30,7 +32,7 @@ def word_count(text: Column) -> Column:
 
 
 def water_fill(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, budget: float = BUDGET, max_epochs: float = MAX_EPOCHS) -> DataFrame:
-    """(source, source_size) -> with target.  One row per source, so a single task sees sources, not documents."""
+    """(source, source_size, ...) with target.  One row per source, so a single task sees sources, not documents."""
     by_name = Window.orderBy(F.col("source").asc_nulls_last())
     weight = F.element_at(F.array(*[F.lit(float(w)) for w in weights]), ((F.row_number().over(by_name) - 1) % len(weights) + 1).cast("int"))
     rows = sizes.withColumn("weight", weight).withColumn("cap", F.col("source_size") * F.lit(float(max_epochs)))
@@ -47,7 +49,53 @@ def water_fill(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, budget: flo
     )
     level = F.min(F.when(F.col("fits"), F.struct(F.col("cap") / F.col("weight"), F.col("level")))).over(everything)["level"]
     target = F.when(level.isNull(), F.col("cap")).otherwise(F.least(F.col("cap"), level * F.col("weight")))
-    return rows.withColumn("target", target).select("source", "source_size", "target")
+    return rows.withColumn("target", target).drop("weight", "cap", "total", "capped", "open", "level", "fits")
+
+
+def _placed(docs: DataFrame, id_col: str, text_col: str, source_col: str, seed: int, bins: int) -> dict[str, Column]:
+    mixed = F.xxhash64(F.col(id_col), F.lit(seed))
+    return {
+        "source": F.col(source_col).cast("string"),
+        "size": word_count(F.col(text_col)),
+        "h": mixed,
+        "bin": F.pmod(F.shiftright(mixed, 20), F.lit(bins)).cast("int"),
+    }
+
+
+def mix_plan(keys: DataFrame, weights: tuple[int, ...] = WEIGHTS, budget: float = BUDGET, max_epochs: float = MAX_EPOCHS) -> DataFrame:
+    """One row per source: (source, members, source_size, target, whole, rest, cut, before).
+
+    ``rest`` words are to come from a fractional repetition: all bins below ``cut``, whose words sum to ``before``, and a
+    part of bin ``cut``.
+    """
+    by_bin = keys.groupBy("source", "bin").agg(F.sum("size").alias("bin_size"), F.count("*").alias("n"))
+    by_bin = materialise(by_bin, "mix-bins")
+    sizes = by_bin.groupBy("source").agg(F.sum("bin_size").alias("source_size"), F.sum("n").alias("members"))
+    whole = F.when(F.col("source_size") > 0, F.floor(F.col("target") / F.col("source_size"))).otherwise(F.lit(0)).cast("long")
+    plan = water_fill(sizes, weights, budget, max_epochs).withColumn("whole", whole)
+    plan = materialise(plan.withColumn("rest", F.round(F.col("target") - F.col("whole") * F.col("source_size")).cast("long")), "mix-targets")
+    so_far = Window.partitionBy("source").orderBy("bin").rowsBetween(Window.unboundedPreceding, -1)
+    cuts = (
+        by_bin.withColumn("before", F.coalesce(F.sum("bin_size").over(so_far), F.lit(0)))
+        .join(plan.select(F.col("source").alias("_s"), "rest"), F.col("source").eqNullSafe(F.col("_s")))
+        .where((F.col("before") < F.col("rest")) & (F.col("before") + F.col("bin_size") >= F.col("rest")))
+        .select(F.col("source").alias("_c"), F.col("bin").alias("cut"), "before")
+    )
+    joined = plan.join(cuts, F.col("source").eqNullSafe(F.col("_c")), "left").drop("_c")
+    return materialise(joined.withColumn("cut", F.coalesce("cut", F.lit(-1))), "mix-plan")
+
+
+def _shares(rows: DataFrame, plan: DataFrame, p: str = "") -> DataFrame:
+    """Add the plan's columns, ``part`` and ``taken``; names of working columns start with ``p``."""
+    total = plan.agg(F.sum("members")).first()[0] or 0
+    named = plan.select(F.col("source").alias(f"{p}source"), *[F.col(c).alias(f"{p}{c}") for c in ("members", "source_size", "target", "whole", "rest", "cut", "before")])
+    rows = join_groups(rows, f"{p}source", named, f"{p}members", total)
+    col = lambda name: F.col(p + name)
+    clear = rows.where(col("bin") != col("cut")).withColumn(f"{p}part", F.when(col("bin") < col("cut"), col("size")).otherwise(F.lit(0).cast("long")))
+    order = Window.partitionBy(f"{p}source").orderBy(f"{p}h", f"{p}id", f"{p}size").rowsBetween(Window.unboundedPreceding, -1)
+    room = col("rest") - col("before") - F.coalesce(F.sum(f"{p}size").over(order), F.lit(0))
+    at_cut = rows.where(col("bin") == col("cut")).withColumn(f"{p}part", F.greatest(F.least(col("size"), room), F.lit(0)).cast("long"))
+    return clear.unionByName(at_cut).withColumn(f"{p}taken", col("whole") * col("size") + col("part"))
 
 
 def mix(
@@ -65,41 +113,43 @@ def mix(
 
     ``whole`` counts full repetitions, ``part`` the words of a further repetition that may be cut short.
     """
-    mixed = F.xxhash64(F.col(id_col), F.lit(seed))
-    keys = docs.select(
-        F.col(id_col).alias("doc_id"),
-        F.col(source_col).cast("string").alias("source"),
-        word_count(F.col(text_col)).alias("size"),
-        mixed.alias("h"),
-        F.pmod(F.shiftright(mixed, 20), F.lit(bins)).cast("int").alias("bin"),
-    )
-    keys = materialise(keys, "mix-keys")
-    by_bin = materialise(keys.groupBy("source", "bin").agg(F.sum("size").alias("bin_size")), "mix-bins")
-    sizes = by_bin.groupBy("source").agg(F.sum("bin_size").alias("source_size"))
-    targets = water_fill(sizes, weights, budget, max_epochs)
-    whole = F.when(F.col("source_size") > 0, F.floor(F.col("target") / F.col("source_size"))).otherwise(F.lit(0)).cast("long")
-    plan = materialise(
-        targets.withColumn("whole", whole).withColumn("rest", F.round(F.col("target") - F.col("whole") * F.col("source_size")).cast("long")), "mix-targets"
-    )
-    named = plan.select(F.col("source").alias("_s"), "source_size", "target", "whole", "rest")
-    so_far = Window.partitionBy("source").orderBy("bin").rowsBetween(Window.unboundedPreceding, -1)
-    cuts = (
-        by_bin.withColumn("before", F.coalesce(F.sum("bin_size").over(so_far), F.lit(0)))
-        .join(named.select("_s", "rest"), F.col("source").eqNullSafe(F.col("_s")))
-        .where((F.col("before") < F.col("rest")) & (F.col("before") + F.col("bin_size") >= F.col("rest")))
-        .select(F.col("source").alias("_c"), F.col("bin").alias("cut"), F.col("before"))
-    )
-    named = materialise(
-        named.join(cuts, F.col("_s").eqNullSafe(F.col("_c")), "left").drop("_c").withColumn("cut", F.coalesce("cut", F.lit(-1))), "mix-plan"
-    )
-    rows = keys.join(named, F.col("source").eqNullSafe(F.col("_s"))).drop("_s")
-    clear = rows.where("bin <> cut").withColumn("part", F.when(F.col("bin") < F.col("cut"), F.col("size")).otherwise(F.lit(0).cast("long")))
-    in_bin = Window.partitionBy("source").orderBy("h", "doc_id", "size").rowsBetween(Window.unboundedPreceding, -1)
-    room = F.col("rest") - F.col("before") - F.coalesce(F.sum("size").over(in_bin), F.lit(0))
-    at_cut = rows.where("bin = cut").withColumn("part", F.greatest(F.least(F.col("size"), room), F.lit(0)).cast("long"))
-    columns = ["doc_id", "source", "size", "source_size", "target", "whole", "part"]
-    both = clear.select(*columns).unionByName(at_cut.select(*columns))
-    return both.withColumn("taken", F.col("whole") * F.col("size") + F.col("part"))
+    placed = _placed(docs, id_col, text_col, source_col, seed, bins)
+    keys = materialise(docs.select(F.col(id_col).alias("id"), *[c.alias(n) for n, c in placed.items()]), "mix-keys")
+    rows = _shares(keys, mix_plan(keys, weights, budget, max_epochs))
+    return rows.select(F.col("id").alias("doc_id"), "source", "size", "source_size", "target", "whole", "part", "taken")
+
+
+def mixed_documents(
+    docs: DataFrame,
+    id_col: str = "doc_id",
+    text_col: str = "text",
+    source_col: str = "source",
+    length_col: str | None = None,
+    weights: tuple[int, ...] = WEIGHTS,
+    budget: float = BUDGET,
+    max_epochs: float = MAX_EPOCHS,
+    seed: int = SEED,
+    bins: int = BINS,
+) -> DataFrame:
+    """The mix itself, columns of ``docs``: a row for each repetition, texts stay where they are.
+
+    A source's last, partial repetition keeps the first words of one document, joined by single spaces.
+    """
+    columns = docs.columns
+    placed = _placed(docs, id_col, text_col, source_col, seed, bins)
+    keys = materialise(docs.select(*[c.alias(n) for n, c in placed.items()]), "mix-keys")
+    p = f"_{uuid.uuid4().hex[:8]}_"
+    rows = docs.withColumns({p + n: c for n, c in placed.items()}).withColumn(f"{p}id", F.col(id_col))
+    rows = _shares(rows, mix_plan(keys, weights, budget, max_epochs), p)
+    part, size = F.col(f"{p}part"), F.col(f"{p}size")
+    words = F.regexp_extract_all(F.col(text_col), F.lit(f"[^{BLANKS}]+"), F.lit(0))
+    first = F.when(part == size, F.col(text_col)).otherwise(F.array_join(F.slice(words, 1, part.cast("int")), " "))
+    full = F.array_repeat(F.col(text_col), F.col(f"{p}whole").cast("int"))
+    copies = F.when(size > 0, F.when(part > 0, F.concat(full, F.array(first))).otherwise(full)).otherwise(F.array().cast("array<string>"))
+    out = rows.withColumn(p, F.explode(copies)).withColumn(text_col, F.col(p))
+    if length_col:
+        out = out.withColumn(length_col, F.char_length(text_col).cast(dict(docs.dtypes)[length_col]))
+    return out.select(*columns)
 
 
 def op5_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
