@@ -17,7 +17,7 @@ import uuid
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sharebatch.llm.common import LOWER, UPPER, documents, lower_ascii, materialise
+from sharebatch.llm.common import LOWER, UPPER, documents, join_groups, lower_ascii, materialise
 
 BITS_PER_ROW = 16
 #: Words of the filter that are broadcast at most (8 bytes each); beyond, digests are looked up by a shuffle join.
@@ -76,7 +76,8 @@ def _digests(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
 def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", broadcast_words: int = BROADCAST_WORDS) -> DataFrame:
     """(doc_id, keep_id, group_size, kept, text_sha256) for every row of ``docs``."""
     keys = _digests(docs, id_col, text_col)
-    words = filter_words(keys.count())
+    total = keys.count()
+    words = filter_words(total)
     bits = materialise(repeated_bits(keys, "h", words), "bloom")
     marked = look_up(keys, "h", bits, words, "suspect", broadcast_words)
     alone = marked.where("NOT suspect").select(
@@ -84,7 +85,7 @@ def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     )
     suspects = marked.where("suspect").select("doc_id", "text_sha256")
     groups = suspects.groupBy("text_sha256").agg(F.max("doc_id").alias("keep_id"), F.count("*").alias("group_size"))
-    judged = suspects.join(groups, "text_sha256").select(
+    judged = join_groups(suspects, "text_sha256", materialise(groups, "copies"), "group_size", total).select(
         "doc_id", "keep_id", "group_size", F.col("doc_id").eqNullSafe(F.col("keep_id")).alias("kept"), "text_sha256"
     )
     return alone.unionByName(judged)
