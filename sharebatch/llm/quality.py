@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from sharebatch.llm.arrow import slices, texts
-from sharebatch.llm.common import documents, materialise
+from sharebatch.llm.common import documents, join_groups, materialise
 
 MIN_WORDS = 50
 MAX_REPEAT_PERCENT = 50
@@ -92,8 +92,9 @@ def judge_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     hosts = materialise(hosts.withColumn("rate", F.col("bad") / F.col("n")), "hosts")
     moments = hosts.agg(F.avg("rate").alias("mean"), F.var_pop("rate").alias("var")).first()  # two numbers
     alpha, beta = beta_prior(moments["mean"], moments["var"])
-    shrunk = hosts.select(F.col("host").alias("_host"), ((F.col("bad") + F.lit(alpha)) / (F.col("n") + F.lit(alpha + beta))).alias("host_rate"))
-    joined = base.join(shrunk, F.col("host").eqNullSafe(F.col("_host")), "left").drop("_host")
+    total = hosts.agg(F.sum("n")).first()[0] or 0
+    shrunk = hosts.select("host", "n", ((F.col("bad") + F.lit(alpha)) / (F.col("n") + F.lit(alpha + beta))).alias("host_rate"))
+    joined = join_groups(base, "host", shrunk, "n", total).drop("n")
     return joined.withColumn("kept", ~F.col("base_failed") & (F.col("host_rate") <= max_rate))
 
 
