@@ -25,6 +25,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -35,9 +36,11 @@ CAPACITY = 4096
 END_ID = 1
 TOKENIZER = "word_bpe_49k.json"
 #: Texts' chunks and words whose ids a worker remembers.
-REMEMBERED = 400_000
-#: How the vocabulary's splitter cuts lower-case ASCII, its order included.
-_PIECES = re.compile(rb"'s|'t|'re|'ve|'m|'ll|'d|[a-z]+|[0-9]|[^\x00-\x20a-z0-9]+")
+REMEMBERED = 700_000
+#: How the vocabulary's splitter cuts words, its order included.
+_PIECES = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|\p{L}+|\p{N}|[^\s\p{L}\p{N}]+")
+#: Printable ASCII and Latin letters that normalisation leaves alone and that have a lower case of one character.
+_PLAIN = re.compile(r"[\x21-\x7e\u00a1-\u012f\u0131-\u017f]+")
 
 
 def default_tokenizer() -> str:
@@ -50,8 +53,9 @@ class ChunkEncoder:
     """Ids of texts, as the tokenizer gives them, by remembered chunks.
 
     The tokenizer drops white space and never joins across it, so a text's ids are those of its chunks between
-    white space.  A chunk of printable ASCII is cut into words here and the unknown words of a whole batch are
-    encoded in one call; every other chunk goes to the tokenizer as it is.
+    white space.  A chunk of Latin letters and ASCII signs is cut into words here and the unknown words of a whole
+    batch are encoded in one call; every other chunk goes to the tokenizer as it is.  The tokenizer knows no upper
+    case, so A-Z are lowered first, but for texts that may hold a special token.
     """
 
     def __init__(self, path: str):
@@ -64,11 +68,11 @@ class ChunkEncoder:
         for token, number in vocabulary.items():
             self.ends[number] = token.endswith("</w>")
         self.chunks: dict[bytes, bytes] = {}
-        self.words: dict[bytes, bytes] = {}
+        self.words: dict[str, bytes] = {}
 
-    def _learn_words(self, words: list[bytes]) -> None:
+    def _learn_words(self, words: list[str]) -> None:
         """Every word's last token carries the mark of a word's end."""
-        ids = np.array(self.tokenizer.encode(b" ".join(words).decode(), add_special_tokens=False).ids, "<u4")
+        ids = np.array(self.tokenizer.encode(" ".join(words), add_special_tokens=False).ids, "<u4")
         stops = np.flatnonzero(self.ends[ids]) + 1
         if len(stops) == len(words):
             start = 0
@@ -76,7 +80,7 @@ class ChunkEncoder:
                 self.words[word] = ids[start:stop].tobytes()
                 start = stop
         else:
-            for word, found in zip(words, self.tokenizer.encode_batch([w.decode() for w in words], add_special_tokens=False), strict=True):
+            for word, found in zip(words, self.tokenizer.encode_batch(words, add_special_tokens=False), strict=True):
                 self.words[word] = np.array(found.ids, "<u4").tobytes()
 
     def learn(self, new: list[bytes]) -> None:
@@ -84,15 +88,18 @@ class ChunkEncoder:
             self.words.clear()
         plain, other = {}, []
         for chunk in new:
-            if chunk.isascii() and b"<|" not in chunk and chunk.decode().isprintable():
-                plain[chunk] = _PIECES.findall(chunk.lower())
+            word = chunk.decode("utf-8", "replace")
+            if _PLAIN.fullmatch(word) and "<|" not in word:
+                plain[chunk] = _PIECES.findall(word.lower())
             else:
                 other.append(chunk)
-        unknown = list({w for words in plain.values() for w in words if w not in self.words})
+        known = self.words
+        unknown = list({w for words in plain.values() for w in words if w not in known})
         for at in range(0, len(unknown), 20_000):
             self._learn_words(unknown[at : at + 20_000])
+        chunks = self.chunks
         for chunk, words in plain.items():
-            self.chunks[chunk] = b"".join([self.words[w] for w in words])
+            chunks[chunk] = known[words[0]] if len(words) == 1 else b"".join([known[w] for w in words])
         for at in range(0, len(other), 5_000):
             part = other[at : at + 5_000]
             found = self.tokenizer.encode_batch([c.decode("utf-8", "replace") for c in part], add_special_tokens=False)
@@ -101,14 +108,17 @@ class ChunkEncoder:
 
     def encode(self, texts_: list[bytes]) -> list[bytes]:
         """Little-endian 32-bit ids of each text."""
-        split = [t.split() for t in texts_]
+        split = [(t if b"<|" in t else t.lower()).split() for t in texts_]
         if len(self.chunks) > REMEMBERED:
             self.chunks.clear()
-        known = self.chunks
-        new = {c for chunks in split for c in chunks if c not in known}
-        if new:
-            self.learn(list(new))
-        return [b"".join([known[c] for c in chunks]) for chunks in split]
+        get = self.chunks.get
+        found = [list(map(get, chunks)) for chunks in split]
+        gaps = [row for row, ids in enumerate(found) if None in ids]
+        if gaps:
+            self.learn([c for c in set().union(*[split[row] for row in gaps]) if c not in self.chunks])
+            for row in gaps:
+                found[row] = list(map(get, split[row]))
+        return [b"".join(ids) for ids in found]
 
 
 @functools.lru_cache(maxsize=2)
