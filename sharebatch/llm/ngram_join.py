@@ -46,7 +46,7 @@ PERCENT = 90
 HOT = 4096
 BAND_RATIO = 1.25
 SKETCH_WORDS = 16
-MAX_STARS = 6
+MAX_STARS = 2
 _REMEMBERED = 400_000
 _U = np.uint64
 
@@ -270,10 +270,15 @@ class _Linker:
         """All pairs of different components that share a key, but for pairs of spared sets at hot keys."""
         sizes = rows.groupBy("key", "comp").agg(F.count("*").alias("size"))
         main = sizes.groupBy("key").agg(F.max_by("comp", F.struct("size", "comp")).alias("main"))
-        marked = rows.join(main, "key")
-        outside = marked.where("comp <> main").select("key", F.col("rid").alias("x"), F.col("comp").alias("cx"), F.col("compare").alias("kx"))
-        inside = marked.select("key", "rid", "comp", "compare", "main")
-        met = inside.join(outside, "key").where("comp <> cx AND (comp = main OR rid < x) AND (compare OR kx)")
+        # sizes and sketches travel along, so that the join itself leaves out what cannot link
+        light = self.sets.select("rid", "n", "sketch")
+        marked = rows.join(main, "key").join(light, "rid")
+        outside = marked.where("comp <> main").select(
+            F.col("key").alias("kx"), F.col("rid").alias("x"), F.col("comp").alias("cx"), F.col("compare").alias("ex"), F.col("n").alias("nb"), F.col("sketch").alias("sb")
+        )
+        inside = marked.select("key", "rid", "comp", "compare", "main", F.col("n").alias("na"), F.col("sketch").alias("sa"))
+        meets = (F.col("key") == F.col("kx")) & F.expr("comp <> cx AND (comp = main OR rid < x) AND (compare OR ex)")
+        met = inside.join(outside, meets & _may_link(self.percent))
         return met.select(F.least("x", "rid").alias("a"), F.greatest("x", "rid").alias("b")).distinct()
 
     def run(self) -> DataFrame:
