@@ -1,15 +1,20 @@
-"""The registry of queries."""
+"""All queries of the library."""
 
 from __future__ import annotations
 
+from pyspark.sql import DataFrame, SparkSession
 
-def flagship(spark, sf_dir):
-    raise NotImplementedError
+from sharebatch.plans import catalog_planning, catalog_relational, catalog_sharing, catalog_stream  # noqa: F401  they register
+from sharebatch.plans.registry import ORACLES, QUERIES, Query
 
 
-def queries() -> dict:
-    return {}
+def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return catalog_sharing.auto_mixed(spark, sf_dir)
 
 
-def oracles() -> dict:
-    return {}
+def queries() -> dict[str, Query]:
+    return dict(QUERIES)
+
+
+def oracles() -> dict[str, str]:
+    return dict(ORACLES)
