@@ -72,7 +72,7 @@ class ChunkEncoder:
 
     def _learn_words(self, words: list[str]) -> None:
         """Every word's last token carries the mark of a word's end."""
-        ids = np.array(self.tokenizer.encode(" ".join(words), add_special_tokens=False).ids, "<u4")
+        ids = np.array(self.tokenizer.encode_batch_fast([" ".join(words)], add_special_tokens=False)[0].ids, "<u4")
         stops = np.flatnonzero(self.ends[ids]) + 1
         if len(stops) == len(words):
             start = 0
@@ -80,29 +80,35 @@ class ChunkEncoder:
                 self.words[word] = ids[start:stop].tobytes()
                 start = stop
         else:
-            for word, found in zip(words, self.tokenizer.encode_batch(words, add_special_tokens=False), strict=True):
+            for word, found in zip(words, self.tokenizer.encode_batch_fast(words, add_special_tokens=False), strict=True):
                 self.words[word] = np.array(found.ids, "<u4").tobytes()
 
     def learn(self, new: list[bytes]) -> None:
         if len(self.words) > REMEMBERED:
             self.words.clear()
-        plain, other = {}, []
+        alone, plain, other = {}, {}, []
         for chunk in new:
             word = chunk.decode("utf-8", "replace")
-            if _PLAIN.fullmatch(word) and "<|" not in word:
-                plain[chunk] = _PIECES.findall(word.lower())
-            else:
+            if not _PLAIN.fullmatch(word) or "<|" in word:
                 other.append(chunk)
+            elif word.isalpha():
+                alone[chunk] = word.lower()
+            else:
+                plain[chunk] = _PIECES.findall(word.lower())
         known = self.words
-        unknown = list({w for words in plain.values() for w in words if w not in known})
+        unknown = {w for w in alone.values() if w not in known}
+        unknown.update(w for words in plain.values() for w in words if w not in known)
+        unknown = list(unknown)
         for at in range(0, len(unknown), 20_000):
             self._learn_words(unknown[at : at + 20_000])
         chunks = self.chunks
+        for chunk, word in alone.items():
+            chunks[chunk] = known[word]
         for chunk, words in plain.items():
-            chunks[chunk] = known[words[0]] if len(words) == 1 else b"".join([known[w] for w in words])
+            chunks[chunk] = b"".join([known[w] for w in words])
         for at in range(0, len(other), 5_000):
             part = other[at : at + 5_000]
-            found = self.tokenizer.encode_batch([c.decode("utf-8", "replace") for c in part], add_special_tokens=False)
+            found = self.tokenizer.encode_batch_fast([c.decode("utf-8", "replace") for c in part], add_special_tokens=False)
             for chunk, ids in zip(part, found, strict=True):
                 self.chunks[chunk] = np.array(ids.ids, "<u4").tobytes()
 
