@@ -11,10 +11,10 @@ by the one-deletion neighbourhoods of its other segments.  If two such sets shar
 segments that are hot for one of them, then 2c + e <= m, so the m - c - e segments left hold at most H - e differences
 and one of them holds at most one: the pair meets there.  A set with more hot keys keeps them and is compared within.
 
-Candidates become links in rounds.  First each key's smallest set is verified against the key's other sets, which
-is linear; what it links contracts into components.  Then, for keys that still hold sets of different
-components, further leaders and at last all sets outside the key's largest component are verified against the
-sets of other components.  Pairs inside a component need no check, so large groups of near copies stay cheap, yet
+Candidates become links in rounds.  First every set is verified against one set, the leader (a key's smallest) with
+which it shares most keys, which is linear; what that links contracts into components.  Then, for keys that still hold
+sets of different components, further leaders and at last all sets outside the key's largest component are verified
+against the sets of other components.  Pairs inside a component need no check, so large groups of near copies stay cheap, yet
 no link between different components is missed.  Before texts are fetched, sizes and a parity sketch
 (1,024 bits, a lower bound of the symmetric difference) rule pairs out; the remaining ones are verified on the sets.
 
@@ -33,18 +33,18 @@ import numpy as np
 import pyarrow as pa
 import xxhash
 import zstandard
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from sharebatch.llm.arrow import slices, texts
-from sharebatch.llm.common import documents, join_groups, materialise, shuffle_partitions
+from sharebatch.llm.common import documents, free_shuffles, join_groups, materialise
 from sharebatch.llm.components import components
 from sharebatch.llm.exact_dedup import filter_words, look_up, repeated_bits
 
 WIDTH = 3
 PERCENT = 90
 HOT = 4096
-BAND_RATIO = 1.25
+BAND_RATIO = 1.4
 SKETCH_WORDS = 16
 MAX_STARS = 2
 _REMEMBERED = 400_000
@@ -262,9 +262,11 @@ class _Linker:
         return materialise(rows.join(several, "key", "left_semi"), "open")
 
     def star(self, rows: DataFrame, lead: Column) -> DataFrame:
+        """For every set the leader of another component that it shares most keys with: one pair per set."""
         leads = rows.groupBy("key").agg(lead.alias("l")).select("key", F.col("l.rid").alias("lead"), F.col("l.comp").alias("lead_comp"))
-        met = rows.join(leads, "key").where("comp <> lead_comp")
-        return met.select(F.least("lead", "rid").alias("a"), F.greatest("lead", "rid").alias("b")).distinct()
+        met = rows.join(leads, "key").where("comp <> lead_comp").groupBy("rid", "lead").agg(F.count("*").alias("times"))
+        best = met.groupBy("rid").agg(F.max_by("lead", F.struct("times", "lead")).alias("lead"))
+        return best.select(F.least("lead", "rid").alias("a"), F.greatest("lead", "rid").alias("b")).distinct()
 
     def rest(self, rows: DataFrame) -> DataFrame:
         """All pairs of different components that share a key, but for pairs of spared sets at hot keys."""
@@ -282,10 +284,12 @@ class _Linker:
         return met.select(F.least("x", "rid").alias("a"), F.greatest("x", "rid").alias("b")).distinct()
 
     def run(self) -> DataFrame:
+        spark = self.groups.sparkSession
         rows = self.groups.withColumn("comp", F.col("rid"))
-        self.contract(materialise(self.verify(self.star(rows, F.min(F.struct("rid", "comp")))), "links"))
-        self.groups = self.groups.where("c > 2")  # a key's only pair is settled now
-        for turn in range(MAX_STARS):
+        for turn in range(MAX_STARS + 1):
+            lead = F.min(F.struct("rid", "comp")) if turn == 0 else F.max(F.struct("comp", "rid"))
+            self.contract(materialise(self.verify(self.star(rows, lead)), "links"))
+            free_shuffles(spark)
             rows = self.open_groups()
             left = rows.groupBy("key", "comp").agg(F.count("*").alias("s")).groupBy("key").agg(F.sum("s").alias("all"), F.max("s").alias("main"))
             work, n = left.agg(F.sum((F.col("all") - F.col("main")) * F.col("all")), F.sum("all")).first()
@@ -293,17 +297,18 @@ class _Linker:
                 return self.label
             if work <= 16 * n + 100_000:
                 break
-            lead = F.max(F.struct("comp", "rid")) if turn % 2 == 0 else F.min_by(F.struct("comp", "rid"), F.xxhash64("rid", F.lit(turn)))
-            self.contract(materialise(self.verify(self.star(rows, lead)), "links"))
-        self.contract(materialise(self.verify(self.rest(self.open_groups())), "links"))
+        self.contract(materialise(self.verify(self.rest(rows)), "links"))
+        free_shuffles(spark)
         return self.label
 
 
 def _grouped(keys: DataFrame) -> DataFrame:
-    """Rows of keys that at least two sets share, with the number of sets."""
-    dealt = keys.repartition(shuffle_partitions(keys.sparkSession), "key")
-    counts = dealt.groupBy("key").agg(F.count("*").alias("c")).where("c > 1")
-    return dealt.join(counts, "key")
+    """Rows of keys that at least two sets share, with the number of sets.
+
+    A set has about H + 1 keys, so even a key that a third of all sets share is a small part of the rows.
+    """
+    counted = keys.withColumn("c", F.count("*").over(Window.partitionBy("key")))
+    return counted.where("c > 1")
 
 
 def near_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH, percent: int = PERCENT, hot: int = HOT) -> DataFrame:
@@ -344,6 +349,7 @@ def near_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         more = more.select("key", "rid", F.lit(-1).alias("band"), F.lit(0).alias("m"), "c", F.lit(True).alias("compare"))
         groups = cool.unionByName(warm).unionByName(more)
         groups = materialise(groups, "allocated")
+    free_shuffles(docs.sparkSession)
     ids = groups.select("rid").distinct()
     sets = index.select(F.col("doc_id").alias("rid"), "n", "sketch", "packed").join(ids, "rid", "left_semi").dropDuplicates(["rid"])
     label = _Linker(groups.select("key", "rid", "c", "compare"), materialise(sets, "candidates"), width, percent).run()
