@@ -25,22 +25,26 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sharebatch.llm.arrow import slices, texts
+from sharebatch.llm.arrow import slices_of_bytes
 from sharebatch.llm.common import documents, materialise, number_rows
 
 CAPACITY = 4096
 END_ID = 1
 TOKENIZER = "word_bpe_49k.json"
-#: Texts' chunks and words whose ids a worker remembers.
-REMEMBERED = 700_000
+#: Chunks and words whose ids a worker remembers.
+REMEMBERED = 1_000_000
 #: How the vocabulary's splitter cuts words, its order included.
 _PIECES = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|\p{L}+|\p{N}|[^\s\p{L}\p{N}]+")
 #: Printable ASCII and Latin letters that normalisation leaves alone and that have a lower case of one character.
 _PLAIN = re.compile(r"[\x21-\x7e\u00a1-\u012f\u0131-\u017f]+")
+#: Texts with an apostrophe, a special token or characters beyond the plain ones are cut at white space only.
+_NOT_SIMPLE = r"['<]|[^\t\n\x0b\f\r\x20-\x7e\x{a1}-\x{12f}\x{131}-\x{17f}]"
+_NOT_LETTERS = r"([^\t\n\x0b\f\r\x20\p{L}]+)"
 
 
 def default_tokenizer() -> str:
@@ -67,64 +71,73 @@ class ChunkEncoder:
         self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
         for token, number in vocabulary.items():
             self.ends[number] = token.endswith("</w>")
-        self.chunks: dict[bytes, bytes] = {}
-        self.words: dict[str, bytes] = {}
+        self.chunks: dict[str, bytes] = {}
 
     def _learn_words(self, words: list[str]) -> None:
         """Every word's last token carries the mark of a word's end."""
         ids = np.array(self.tokenizer.encode_batch_fast([" ".join(words)], add_special_tokens=False)[0].ids, "<u4")
-        stops = np.flatnonzero(self.ends[ids]) + 1
+        stops = 4 * (np.flatnonzero(self.ends[ids]) + 1)
         if len(stops) == len(words):
-            start = 0
+            raw, start = ids.tobytes(), 0
             for word, stop in zip(words, stops.tolist(), strict=True):
-                self.words[word] = ids[start:stop].tobytes()
+                self.chunks[word] = raw[start:stop]
                 start = stop
         else:
             for word, found in zip(words, self.tokenizer.encode_batch_fast(words, add_special_tokens=False), strict=True):
-                self.words[word] = np.array(found.ids, "<u4").tobytes()
+                self.chunks[word] = np.array(found.ids, "<u4").tobytes()
 
-    def learn(self, new: list[bytes]) -> None:
-        if len(self.words) > REMEMBERED:
-            self.words.clear()
+    def learn(self, new: list[str]) -> None:
         alone, plain, other = {}, {}, []
         for chunk in new:
-            word = chunk.decode("utf-8", "replace")
-            if not _PLAIN.fullmatch(word) or "<|" in word:
+            if not _PLAIN.fullmatch(chunk) or "<|" in chunk:
                 other.append(chunk)
-            elif word.isalpha():
-                alone[chunk] = word.lower()
+            elif chunk.isalpha():
+                alone[chunk] = chunk.lower()
             else:
-                plain[chunk] = _PIECES.findall(word.lower())
-        known = self.words
-        unknown = {w for w in alone.values() if w not in known}
-        unknown.update(w for words in plain.values() for w in words if w not in known)
+                plain[chunk] = _PIECES.findall(chunk.lower())
+        chunks = self.chunks
+        unknown = {w for w in alone.values() if w not in chunks}
+        unknown.update(w for words in plain.values() for w in words if w not in chunks)
         unknown = list(unknown)
         for at in range(0, len(unknown), 20_000):
             self._learn_words(unknown[at : at + 20_000])
-        chunks = self.chunks
         for chunk, word in alone.items():
-            chunks[chunk] = known[word]
+            if chunk != word:
+                chunks[chunk] = chunks[word]
         for chunk, words in plain.items():
-            chunks[chunk] = b"".join([known[w] for w in words])
+            chunks[chunk] = b"".join([chunks[w] for w in words])
         for at in range(0, len(other), 5_000):
             part = other[at : at + 5_000]
-            found = self.tokenizer.encode_batch_fast([c.decode("utf-8", "replace") for c in part], add_special_tokens=False)
-            for chunk, ids in zip(part, found, strict=True):
-                self.chunks[chunk] = np.array(ids.ids, "<u4").tobytes()
-
-    def encode(self, texts_: list[bytes]) -> list[bytes]:
-        """Little-endian 32-bit ids of each text."""
-        split = [(t if b"<|" in t else t.lower()).split() for t in texts_]
+            for chunk, ids in zip(part, self.tokenizer.encode_batch_fast(part, add_special_tokens=False), strict=True):
+                chunks[chunk] = np.array(ids.ids, "<u4").tobytes()
+
+    def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts, one after another, and the end of each text's ids."""
+        texts = pc.fill_null(texts, "")
+        lowered = pc.if_else(pc.match_substring(texts, "<|"), texts, pc.ascii_lower(texts))
+        # runs of letters stand alone in such texts, which leaves far fewer distinct chunks
+        simple = pc.invert(pc.match_substring_regex(texts, _NOT_SIMPLE))
+        chunks = pc.ascii_split_whitespace(pc.if_else(simple, pc.replace_substring_regex(lowered, _NOT_LETTERS, r" \1 "), lowered))
+        coded = pc.list_flatten(chunks).dictionary_encode()
         if len(self.chunks) > REMEMBERED:
             self.chunks.clear()
         get = self.chunks.get
-        found = [list(map(get, chunks)) for chunks in split]
-        gaps = [row for row, ids in enumerate(found) if None in ids]
-        if gaps:
-            self.learn([c for c in set().union(*[split[row] for row in gaps]) if c not in self.chunks])
-            for row in gaps:
-                found[row] = list(map(get, split[row]))
-        return [b"".join(ids) for ids in found]
+        distinct = coded.dictionary.to_pylist()
+        found = list(map(get, distinct))
+        if None in found:
+            new = [i for i, ids in enumerate(found) if ids is None]
+            self.learn([distinct[i] for i in new])
+            for i in new:
+                found[i] = self.chunks[distinct[i]]
+        sizes = np.fromiter(map(len, found), np.int64, len(found)) // 4
+        starts = np.cumsum(sizes) - sizes
+        which = coded.indices.to_numpy(zero_copy_only=False)
+        n = sizes[which]
+        ends = np.cumsum(n)
+        pool = np.frombuffer(b"".join(found), "<u4")
+        ids = pool[np.repeat(starts[which] - (ends - n), n) + np.arange(n.sum())]
+        last = np.cumsum(pc.list_value_length(chunks).to_numpy(zero_copy_only=False))
+        return ids, np.concatenate([[0], ends])[last]
 
 
 @functools.lru_cache(maxsize=2)
@@ -133,20 +146,23 @@ def _encoder(path: str) -> ChunkEncoder:
 
 
 def _cut(path: str, capacity: int):
-    end = np.array([END_ID], "<u4").tobytes()
+    end = np.array([END_ID], "<u4")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = _encoder(path)
-        for batch in slices(batches, 256):
+        for batch in slices_of_bytes(batches, "text"):
+            ids, ends = encoder.encode(batch.column("text"))
             of, piece, start, length, crc = [], [], [], [], []
-            for row, ids in enumerate(encoder.encode(texts(batch))):
-                ids += end
-                for i, at in enumerate(range(0, len(ids), 4 * capacity)):
-                    part = ids[at : at + 4 * capacity]
+            first = 0
+            for row, stop in enumerate(ends.tolist()):
+                own = np.concatenate([ids[first:stop], end])
+                first = stop
+                for i, at in enumerate(range(0, len(own), capacity)):
+                    part = own[at : at + capacity]
                     of.append(row)
                     piece.append(i)
-                    start.append(at // 4)
-                    length.append(len(part) // 4)
+                    start.append(at)
+                    length.append(len(part))
                     crc.append(zlib.crc32(part))
             yield pa.RecordBatch.from_arrays(
                 [batch.column("doc_id").take(pa.array(of, pa.int64())), pa.array(piece, pa.int32()), pa.array(start, pa.int64()), pa.array(length, pa.int64()), pa.array(crc, pa.int64())],

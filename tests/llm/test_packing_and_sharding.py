@@ -3,6 +3,7 @@ import random
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pyarrow.parquet as pq
 
 from sharebatch.llm import packing as K
@@ -78,8 +79,9 @@ ODD = ["a<|endoftext|>b C's It's ''s don't", "<|ENDOFTEXT|>x", "ÉCOLE ß ſ ŉ
 def test_ids_are_the_tokenizers(sf):
     texts = [t or "" for _, t, *_ in EDGE_ROWS] + ODD + pq.read_table(f"{sf}/documents.parquet")["text"].to_pylist()
     encoder = K.ChunkEncoder(K.default_tokenizer())
-    want = [np.array(e.ids, "<u4").tobytes() for e in encoder.tokenizer.encode_batch(texts, add_special_tokens=False)]
-    assert encoder.encode([t.encode() for t in texts]) == want
+    want = [e.ids for e in encoder.tokenizer.encode_batch(texts, add_special_tokens=False)]
+    ids, ends = encoder.encode(pa.array(texts))
+    assert [x.tolist() for x in np.split(ids, ends[:-1])] == want
 
 
 def test_pack_layout(spark, edge, empty):
