@@ -13,7 +13,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from sharebatch.plans.jobs import JobSpec, common_conjuncts, conjunction, sharing_level
+from sharebatch.plans.jobs import JobSpec, Matches, common_conjuncts, condition, conjunction, sharing_level
 
 SLOTS = {"int": ("k_int", "bigint"), "string": ("k_str", "string"), "double": ("k_dbl", "double")}
 #: Jobs with one bit each in a signed 64-bit word.
@@ -49,7 +49,7 @@ def _key_text(key: Column, kind: str) -> Column:
 
 def run_one(df: DataFrame, job: JobSpec, combine: bool = True, partitions: int | None = None) -> DataFrame:
     """A job alone.  Without ``combine`` every tuple is shuffled before it is aggregated."""
-    rows = df.where(job.predicate).select(F.expr(job.map.key).alias("k"), F.expr(job.map.value).alias("v"))
+    rows = df.where(job.filter).select(F.expr(job.map.key).alias("k"), F.expr(job.map.value).alias("v"))
     if not combine:
         rows = rows.repartition(*([partitions] if partitions else []), "k")
     out = rows.groupBy("k").agg(_aggregate(job.reduce.aggregate, F.col("v")).alias("t"), F.count("v").alias("n"))
@@ -73,7 +73,7 @@ def tag_tuples(df: DataFrame, jobs: list[JobSpec]) -> DataFrame:
     emits = [
         F.when(j.predicate, F.struct(F.lit(j.job_id).alias("job_id"), *_slots(j, used), F.expr(j.map.value).cast("bigint").alias("v"))) for j in jobs
     ]
-    kept = df.where(_any([j.predicate for j in jobs]))
+    kept = df.where(_any([j.filter for j in jobs]))
     return kept.select(F.explode(F.filter(F.array(*emits), lambda x: x.isNotNull())).alias("x")).select("x.*")
 
 
@@ -106,7 +106,7 @@ def share_grouping_sets(df: DataFrame, jobs: list[JobSpec]) -> DataFrame:
         raise ValueError("grouping sets need equal filters")
     names = list(dict.fromkeys(j.map.key for j in jobs))
     values = list(dict.fromkeys(j.map.value for j in jobs))
-    rows = df.where(jobs[0].predicate).select(
+    rows = df.where(jobs[0].filter).select(
         *[F.expr(k).alias(f"k{i}") for i, k in enumerate(names)], *[F.expr(v).cast("bigint").alias(f"v{i}") for i, v in enumerate(values)]
     )
     wanted = sorted({(values.index(j.map.value), j.reduce.aggregate) for j in jobs} | {(i, "count") for i in range(len(values))})
@@ -148,6 +148,8 @@ def mask_tuples(df: DataFrame, jobs: list[JobSpec], predicates: dict[int, Column
         raise ValueError("shared output needs equal keys and values")
     job = jobs[0]
     masks = mask_words(jobs, predicates)
+    if not any(isinstance(c, Matches) for j in jobs for c in j.map.where):
+        df = df.where(_any([j.filter for j in jobs]))  # comparisons reach the scan; patterns would only be tested twice
     rows = df.select(F.expr(job.map.key).alias("k"), F.expr(job.map.value).cast("bigint").alias("v"), *[m.alias(f"mask{i}") for i, m in enumerate(masks)])
     return rows.where(_any([F.col(f"mask{i}") != 0 for i in range(len(masks))]))
 
@@ -199,7 +201,7 @@ def _combined(masked: DataFrame, jobs: list[JobSpec]) -> DataFrame:
 def share_filtered_agg(df: DataFrame, jobs: list[JobSpec]) -> DataFrame:
     """Shared output in its native form: one group-by with a filter for each job's aggregate."""
     job = jobs[0]
-    rows = df.where(_any([j.predicate for j in jobs])).select(
+    rows = df.where(_any([j.filter for j in jobs])).select(
         F.expr(job.map.key).alias("k"), F.expr(job.map.value).cast("bigint").alias("v"), *[j.predicate.alias(f"p{i}") for i, j in enumerate(jobs)]
     )
     columns = []
@@ -242,7 +244,7 @@ def share_map_parts(df: DataFrame, jobs: list[JobSpec]) -> DataFrame:
     """Common conjuncts first, each job's own conjuncts on what is left."""
     common, rest = common_conjuncts(jobs)
     own = {i: conjunction(c) for i, c in rest.items()}
-    narrowed = df.where(conjunction(common)).where(_any(list(own.values())))
+    narrowed = df.where(condition(common)).where(_any([condition(c) for c in rest.values()]))
     if len({j.map.signature for j in jobs}) == 1:
         return _combined(mask_tuples(narrowed, jobs, own), jobs)
     return share_scan(narrowed, jobs)

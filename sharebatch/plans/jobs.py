@@ -49,11 +49,14 @@ def _duck(conjunct: Conjunct) -> str:
     return conjunct.duck() if isinstance(conjunct, Matches) else conjunct
 
 
+def condition(conjuncts: tuple[Conjunct, ...]) -> Column:
+    """For a filter, which drops NULL by itself; in this plain form it can reach the scan."""
+    return F.expr(" AND ".join(f"({_spark(c)})" for c in conjuncts)) if conjuncts else F.lit(True)
+
+
 def conjunction(conjuncts: tuple[Conjunct, ...]) -> Column:
-    """NULL counts as false: a tuple is emitted or it is not."""
-    if not conjuncts:
-        return F.lit(True)
-    return F.coalesce(F.expr(" AND ".join(f"({_spark(c)})" for c in conjuncts)), F.lit(False))
+    """For a value: NULL counts as false, a tuple is emitted or it is not."""
+    return F.coalesce(condition(conjuncts), F.lit(False)) if conjuncts else F.lit(True)
 
 
 @dataclass(frozen=True)
@@ -97,6 +100,10 @@ class JobSpec:
     def predicate(self) -> Column:
         return conjunction(self.map.where)
 
+    @property
+    def filter(self) -> Column:
+        return condition(self.map.where)
+
     def to_sql(self, relation: str) -> str:
         """The job alone, in SQL for the oracle: job_id, key as text, agg as double."""
         v = self.map.value
