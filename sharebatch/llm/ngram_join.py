@@ -1,15 +1,19 @@
 """Exact Jaccard join of word n-gram sets by a partition of the hash universe.
 
 Two sets of sizes x <= y reach the threshold only if their symmetric difference is at most H, which grows with x + y.
-Sizes fall into bands; for a band the hash universe is cut into m = H + 1 segments, H taken at the band's upper end,
-so by the pigeonhole principle two linked sets agree in a whole segment.  A set is indexed by one key for each
-segment, in its own band and in the bands where a smaller partner may lie.
-
-Allocation.  A key that more than ``hot`` sets share is too dear to be compared within (long shared passages, empty
-segments).  A set with hot keys in at most half of its segments spends its budget elsewhere: it is also indexed
-by the one-deletion neighbourhoods of its other segments.  If two such sets share c hot keys and differ in e further
-segments that are hot for one of them, then 2c + e <= m, so the m - c - e segments left hold at most H - e differences
-and one of them holds at most one: the pair meets there.  A set with more hot keys keeps them and is compared within.
+Sizes fall into bands; for a band
+H is taken at the upper end and the hash universe cut into m = H + 1 + z segments, so by the pigeonhole
+principle two linked sets agree in at least z + 1 whole segments.  Of these at most z are empty, z being what nearly no
+set of the band exceeds, if one of the two has no more than z empty segments; such sets leave empty segments out, and
+sets with more index theirs.  A set is thus indexed by one key for each filled segment, in its own band and in the
+bands where a smaller partner may lie.
+
+Allocation.  A key that more than ``hot`` sets share is too dear to be compared within (long shared passages).  A set
+with hot keys in at most half of H + 1 segments spends its budget elsewhere: it is also indexed by the one-deletion
+neighbourhoods of its other segments.  If two such sets share c hot keys, differ in e further segments that are hot for
+one of them and leave out at most z empty ones, then 2c + e <= H + 1, so the H + 1 - c - e or more segments left hold
+at most H - e differences and one of them holds at most one: the pair meets there.  A set with more hot keys keeps
+them and is compared within.
 
 Candidates become links in rounds.  First every set is verified against one set, the leader (a key's smallest) with
 which it shares most keys, which is linear; what that links contracts into components.  Then, for keys that still hold
@@ -27,6 +31,7 @@ from __future__ import annotations
 
 import bisect
 import functools
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -103,16 +108,33 @@ def difference_bound(x: int, y: int, percent: int) -> int:
     return (x + y) * (100 - percent) // (100 + percent)
 
 
-def segments_of_band(band: int, n: int, percent: int, ratio: float = BAND_RATIO) -> int:
-    top = _bounds(n * 2 + 2, ratio)[band + 1] - 1
-    return difference_bound(top, top * 100 // percent, percent) + 1
+@functools.lru_cache(maxsize=1 << 12)
+def segments_of_band(band: int, bounds: tuple[int, ...], percent: int) -> tuple[int, int]:
+    """(segments, empty segments allowed for): H + 1 segments and some more, for segments that are empty in both sets."""
+    low, top = bounds[band], bounds[band + 1] - 1
+    h = difference_bound(top, top * 100 // percent, percent)
+    expected = (h + 1) * math.exp(-low / (h + 1))
+    spare = math.ceil(expected + 4 * math.sqrt(expected))
+    return h + 1 + spare, spare
 
 
-def bands_for(n: int, percent: int) -> list[tuple[int, int]]:
-    """(band, segments) under which a set of n shingles is indexed; one segment finds equal sets alone, left out."""
+def bands_for(n: int, percent: int) -> list[tuple[int, int, int]]:
+    """(band, segments, empty ones allowed for) under which a set of n shingles is indexed; where H is 0, only equal sets link."""
     low = -(-n * percent // 100)
-    found = [(b, segments_of_band(b, n, percent)) for b in range(band_of(max(low, 1)), band_of(n) + 1)]
-    return [(b, m) for b, m in found if m > 1]
+    bounds = _bounds(n * 2 + 2, BAND_RATIO)
+    found = [(b, *segments_of_band(b, bounds, percent)) for b in range(band_of(max(low, 1)), band_of(n) + 1)]
+    return [(b, m, spare) for b, m, spare in found if m - spare > 1]
+
+
+def indexed_keys(s: np.ndarray, percent: int) -> list[np.ndarray]:
+    """A set's keys in each of its bands; empty segments count only if there are more of them than allowed for."""
+    out = []
+    for band, m, spare in bands_for(len(s), percent):
+        where, sums = segment_sums(s, m)
+        filled = np.bincount(where, minlength=m) > 0
+        keys = keys_of(sums, band, np.arange(m))
+        out.append(keys if m - int(filled.sum()) > spare else keys[filled])
+    return out
 
 
 def segment_sums(s: np.ndarray, m: int) -> tuple[np.ndarray, np.ndarray]:
@@ -145,18 +167,17 @@ def _index(width: int, percent: int):
         pack = zstandard.ZstdCompressor(level=1)
         for batch in slices(batches, 512):
             sizes, hashes, sketches, packed = [], [], [], []
-            bands, band_ends, keys, key_ends = [], [0], [], [0]
+            band_ends, keys, key_ends = [0], [], [0]
             for text in texts(batch):
                 s = shingles(text, width)
                 sizes.append(len(s))
                 hashes.append(xxhash.xxh3_128_digest(s.tobytes()))
                 sketches.append(parity_sketch(s))
                 packed.append(pack.compress(text))
-                for band, m in bands_for(len(s), percent) if len(s) else ():
-                    bands.append(band)
-                    keys.append(keys_of(segment_sums(s, m)[1], band, np.arange(m)))
-                    key_ends.append(key_ends[-1] + m)
-                band_ends.append(len(bands))
+                for own in indexed_keys(s, percent) if len(s) else ():
+                    keys.append(own)
+                    key_ends.append(key_ends[-1] + len(own))
+                band_ends.append(len(keys))
             flat = pa.array(np.concatenate(keys) if keys else np.zeros(0, np.int64))
             by_band = pa.ListArray.from_arrays(pa.array(key_ends, pa.int32()), flat)
             arrays = [
@@ -164,39 +185,47 @@ def _index(width: int, percent: int):
                 pa.array(sizes, pa.int64()),
                 pa.array(hashes, pa.binary()),
                 pa.ListArray.from_arrays(pa.array(np.arange(len(sizes) + 1) * SKETCH_WORDS, pa.int32()), pa.array(np.concatenate(sketches))),
-                pa.ListArray.from_arrays(pa.array(band_ends, pa.int32()), pa.array(bands, pa.int32())),
                 pa.ListArray.from_arrays(pa.array(band_ends, pa.int32()), by_band),
                 pa.array(packed, pa.binary()),
             ]
-            yield pa.RecordBatch.from_arrays(arrays, ["doc_id", "n", "set_hash", "sketch", "bands", "keys", "packed"])
+            yield pa.RecordBatch.from_arrays(arrays, ["doc_id", "n", "set_hash", "sketch", "keys", "packed"])
 
     return run
 
 
 def _deletions(width: int, percent: int):
-    """Keys of the other segments and of their one-deletion neighbourhoods, for sets with some hot keys."""
+    """For sets with some hot keys: (kind, key, rid).
+
+    Kind 1: hot keys that the set keeps, more than half of a band's being hot.  Kind 0: keys of the other segments and of
+    their one-deletion neighbourhoods.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         unpack = zstandard.ZstdDecompressor()
         for batch in slices(batches, 64):
-            out_rid, out_key = [], []
+            out_rid, out_key, out_kind = [], [], []
             for rid, blob, hot in zip(batch.column("rid").to_pylist(), batch.column("packed").to_pylist(), batch.column("hot").to_pylist(), strict=True):
                 s = shingles(unpack.decompress(blob), width)
                 dear = np.array(hot, np.int64)
-                for band, m in bands_for(len(s), percent):
+                for band, m, spare in bands_for(len(s), percent):
                     where, sums = segment_sums(s, m)
-                    is_hot = np.isin(keys_of(sums, band, np.arange(m)), dear)
-                    if not is_hot.any() or 2 * int(is_hot.sum()) > m:
+                    keys = keys_of(sums, band, np.arange(m))
+                    is_hot = np.isin(keys, dear)
+                    if not is_hot.any():
                         continue
-                    stay = ~is_hot[where]
-                    fewer = keys_of(sums[where[stay]] - s[stay], band, where[stay])
-                    full = keys_of(sums[~is_hot], band, np.flatnonzero(~is_hot))
-                    found = np.unique(np.concatenate([fewer, full]))
-                    # a key of their own space: these sets meet among themselves
-                    out_key.append(_mix(found.view(_U) ^ _U(0x5851F42D4C957F2D)).view(np.int64))
+                    if 2 * int(is_hot.sum()) > m - spare:
+                        found = keys[is_hot]
+                    else:
+                        stay = ~is_hot[where]
+                        fewer = keys_of(sums[where[stay]] - s[stay], band, where[stay])
+                        found = np.unique(np.concatenate([fewer, keys[~is_hot]]))
+                        # a key of their own space: these sets meet among themselves
+                        found = _mix(found.view(_U) ^ _U(0x5851F42D4C957F2D)).view(np.int64)
+                    out_kind += [int(2 * int(is_hot.sum()) > m - spare)] * len(found)
+                    out_key.append(found)
                     out_rid += [rid] * len(found)
             keys = pa.array(np.concatenate(out_key) if out_key else np.zeros(0, np.int64))
-            yield pa.RecordBatch.from_arrays([keys, pa.array(out_rid, batch.schema.field("rid").type)], ["key", "rid"])
+            yield pa.RecordBatch.from_arrays([pa.array(out_kind, pa.int32()), keys, pa.array(out_rid, batch.schema.field("rid").type)], ["kind", "key", "rid"])
 
     return run
 
@@ -222,10 +251,10 @@ def _verify(width: int, percent: int):
     return run
 
 
-def _may_link(percent: int) -> Column:
-    """Sizes and sketches allow the threshold."""
+def _may_link(percent: int, words: int = SKETCH_WORDS) -> Column:
+    """Sizes and sketches allow the threshold; folding a sketch upon itself keeps it a lower bound."""
     low, high = F.least("na", "nb"), F.greatest("na", "nb")
-    apart = sum((F.bit_count(F.col("sa")[i].bitwiseXOR(F.col("sb")[i])) for i in range(SKETCH_WORDS)), F.lit(0))
+    apart = sum((F.bit_count(F.col("sa")[i].bitwiseXOR(F.col("sb")[i])) for i in range(words)), F.lit(0))
     return (low * 100 >= high * percent) & (apart * (100 + percent) <= (F.col("na") + F.col("nb")) * (100 - percent))
 
 
@@ -256,40 +285,45 @@ class _Linker:
         self.label = materialise(moved.select("rid", F.coalesce("root", "comp").alias("comp")), "labels")
 
     def open_groups(self) -> DataFrame:
-        """Rows of keys that still hold several components."""
+        """Rows of keys that still hold several components; keys of one component never need another look."""
         rows = self.groups.join(self.label, "rid")
-        several = rows.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo <> hi").select("key")
-        return materialise(rows.join(several, "key", "left_semi"), "open")
-
-    def star(self, rows: DataFrame, lead: Column) -> DataFrame:
-        """For every set the leader of another component that it shares most keys with: one pair per set."""
-        leads = rows.groupBy("key").agg(lead.alias("l")).select("key", F.col("l.rid").alias("lead"), F.col("l.comp").alias("lead_comp"))
-        met = rows.join(leads, "key").where("comp <> lead_comp").groupBy("rid", "lead").agg(F.count("*").alias("times"))
-        best = met.groupBy("rid").agg(F.max_by("lead", F.struct("times", "lead")).alias("lead"))
+        w = Window.partitionBy("key")
+        rows = rows.withColumn("lo", F.min("comp").over(w)).withColumn("hi", F.max("comp").over(w)).where("lo <> hi").drop("lo", "hi")
+        rows = materialise(rows, "open")
+        self.groups = rows.drop("comp")
+        return rows
+
+    def star(self, met: DataFrame) -> DataFrame:
+        """For every set the leader that it shares most keys with: one pair per set."""
+        times = met.groupBy("rid", "lead").agg(F.count("*").alias("times"))
+        best = times.groupBy("rid").agg(F.max_by("lead", F.struct("times", "lead")).alias("lead"))
         return best.select(F.least("lead", "rid").alias("a"), F.greatest("lead", "rid").alias("b")).distinct()
 
+    def link(self, pairs: DataFrame) -> None:
+        self.contract(materialise(self.verify(pairs), "links"))
+        free_shuffles(self.groups.sparkSession)
+
     def rest(self, rows: DataFrame) -> DataFrame:
         """All pairs of different components that share a key, but for pairs of spared sets at hot keys."""
         sizes = rows.groupBy("key", "comp").agg(F.count("*").alias("size"))
         main = sizes.groupBy("key").agg(F.max_by("comp", F.struct("size", "comp")).alias("main"))
-        # sizes and sketches travel along, so that the join itself leaves out what cannot link
-        light = self.sets.select("rid", "n", "sketch")
+        # sizes and sketches of half the length travel along, so that the join itself leaves out what cannot link
+        half = SKETCH_WORDS // 2
+        folded = F.array(*[F.col("sketch")[i].bitwiseXOR(F.col("sketch")[i + half]) for i in range(half)])
+        light = self.sets.select("rid", "n", folded.alias("sketch"))
         marked = rows.join(main, "key").join(light, "rid")
         outside = marked.where("comp <> main").select(
             F.col("key").alias("kx"), F.col("rid").alias("x"), F.col("comp").alias("cx"), F.col("compare").alias("ex"), F.col("n").alias("nb"), F.col("sketch").alias("sb")
         )
         inside = marked.select("key", "rid", "comp", "compare", "main", F.col("n").alias("na"), F.col("sketch").alias("sa"))
         meets = (F.col("key") == F.col("kx")) & F.expr("comp <> cx AND (comp = main OR rid < x) AND (compare OR ex)")
-        met = inside.join(outside, meets & _may_link(self.percent))
+        met = inside.join(outside, meets & _may_link(self.percent, half))
         return met.select(F.least("x", "rid").alias("a"), F.greatest("x", "rid").alias("b")).distinct()
 
     def run(self) -> DataFrame:
-        spark = self.groups.sparkSession
-        rows = self.groups.withColumn("comp", F.col("rid"))
+        met = self.groups.where("lead <> rid")
         for turn in range(MAX_STARS + 1):
-            lead = F.min(F.struct("rid", "comp")) if turn == 0 else F.max(F.struct("comp", "rid"))
-            self.contract(materialise(self.verify(self.star(rows, lead)), "links"))
-            free_shuffles(spark)
+            self.link(self.star(met))
             rows = self.open_groups()
             left = rows.groupBy("key", "comp").agg(F.count("*").alias("s")).groupBy("key").agg(F.sum("s").alias("all"), F.max("s").alias("main"))
             work, n = left.agg(F.sum((F.col("all") - F.col("main")) * F.col("all")), F.sum("all")).first()
@@ -297,25 +331,26 @@ class _Linker:
                 return self.label
             if work <= 16 * n + 100_000:
                 break
-        self.contract(materialise(self.verify(self.rest(rows)), "links"))
-        free_shuffles(spark)
+            other = F.max(F.struct("comp", "rid")).over(Window.partitionBy("key"))
+            met = rows.drop("lead").withColumn("o", other).where("o.comp <> comp").select("rid", F.col("o.rid").alias("lead"))
+        self.link(self.rest(rows))
         return self.label
 
 
 def _grouped(keys: DataFrame) -> DataFrame:
-    """Rows of keys that at least two sets share, with the number of sets.
+    """Rows of keys that at least two sets share, with the number of sets and the smallest.
 
     A set has about H + 1 keys, so even a key that a third of all sets share is a small part of the rows.
     """
-    counted = keys.withColumn("c", F.count("*").over(Window.partitionBy("key")))
-    return counted.where("c > 1")
+    w = Window.partitionBy("key")
+    return keys.withColumn("c", F.count("*").over(w)).withColumn("lead", F.min("rid").over(w)).where("c > 1")
 
 
 def near_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH, percent: int = PERCENT, hot: int = HOT) -> DataFrame:
     """(doc_id, n_shingles, component_id) for every row."""
     wanted = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
     kind = dict(wanted.dtypes)["doc_id"]
-    schema = f"doc_id {kind}, n long, set_hash binary, sketch array<long>, bands array<int>, keys array<array<long>>, packed binary"
+    schema = f"doc_id {kind}, n long, set_hash binary, sketch array<long>, keys array<array<long>>, packed binary"
     index = materialise(wanted.mapInArrow(_index(width, percent), schema), "sets")
 
     # one representative for each class of equal sets; only possibly repeated ones shuffle
@@ -327,32 +362,29 @@ def near_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     suspects = marked.where("suspect").select("doc_id", "set_hash")
     classes = materialise(suspects.groupBy("set_hash").agg(F.min("doc_id").alias("rid"), F.count("*").alias("members")), "classes")
     names = classes.select("rid", F.col("set_hash").alias("_hash"))
-    light = marked.select("doc_id", "n", "set_hash", "bands", "keys", "suspect")
+    light = marked.select("doc_id", "set_hash", "keys", "suspect")
     stays = (F.col("doc_id") == F.col("rid")) & (F.col("set_hash") == F.col("_hash"))
     chosen = light.where("NOT suspect AND doc_id IS NOT NULL").unionByName(light.where("suspect").join(names, stays, "left_semi"))
 
-    flat = chosen.select(F.col("doc_id").alias("rid"), F.explode(F.arrays_zip("bands", "keys")).alias("x"))
-    keys = flat.select("rid", F.col("x.bands").alias("band"), F.size("x.keys").alias("m"), F.explode("x.keys").alias("key"))
+    keys = chosen.select(F.col("doc_id").alias("rid"), F.explode(F.flatten("keys")).alias("key"))
     groups = materialise(_grouped(keys), "groups")
+    free_shuffles(docs.sparkSession)
     dear = groups.where(F.col("c") > hot)
     groups = groups.withColumn("compare", F.lit(True))
     if not dear.isEmpty():
         # sets with hot keys in more than half of a band's segments are compared at them
-        share = dear.groupBy("rid", "band").agg(F.count("*").alias("k"), F.first("m").alias("m"), F.collect_list("key").alias("hot"))
-        share = materialise(share.withColumn("full", F.col("k") * 2 > F.col("m")), "hot-sets")
-        full = share.where("full").select("rid", "band", "full")
+        lists = dear.groupBy("rid").agg(F.collect_list("key").alias("hot"))
+        texts_of = index.select(F.col("doc_id").alias("rid"), "packed").join(lists, "rid")
+        more = materialise(texts_of.mapInArrow(_deletions(width, percent), f"kind int, key long, rid {kind}").distinct(), "allocated")
+        full = more.where("kind = 1").select("key", "rid", F.lit(True).alias("full"))
         cool = groups.where(F.col("c") <= hot)
-        warm = groups.where(F.col("c") > hot).drop("compare").join(full, ["rid", "band"], "left").withColumn("compare", F.coalesce("full", F.lit(False))).drop("full")
-        spared = share.where("NOT full").groupBy("rid").agg(F.flatten(F.collect_list("hot")).alias("hot"))
-        texts_of = index.select(F.col("doc_id").alias("rid"), "packed").join(spared, "rid")
-        more = _grouped(texts_of.mapInArrow(_deletions(width, percent), f"key long, rid {kind}").distinct())
-        more = more.select("key", "rid", F.lit(-1).alias("band"), F.lit(0).alias("m"), "c", F.lit(True).alias("compare"))
-        groups = cool.unionByName(warm).unionByName(more)
-        groups = materialise(groups, "allocated")
+        warm = groups.where(F.col("c") > hot).drop("compare").join(full, ["key", "rid"], "left").withColumn("compare", F.coalesce("full", F.lit(False))).drop("full")
+        spared = _grouped(more.where("kind = 0").select("key", "rid")).withColumn("compare", F.lit(True))
+        groups = materialise(cool.unionByName(warm).unionByName(spared), "groups")
     free_shuffles(docs.sparkSession)
     ids = groups.select("rid").distinct()
     sets = index.select(F.col("doc_id").alias("rid"), "n", "sketch", "packed").join(ids, "rid", "left_semi").dropDuplicates(["rid"])
-    label = _Linker(groups.select("key", "rid", "c", "compare"), materialise(sets, "candidates"), width, percent).run()
+    label = _Linker(groups.drop("c"), materialise(sets, "candidates"), width, percent).run()
 
     moved = label.where("rid <> comp").select(F.col("rid").alias("_rid"), "comp")
     rows = marked.select("doc_id", "n", "set_hash", "suspect")

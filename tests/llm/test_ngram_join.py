@@ -60,7 +60,7 @@ def test_components_match_brute_force(spark, monkeypatch, seed, hot, stars, widt
 def test_edge_cases(spark, edge, empty):
     got = collections.Counter((r["doc_id"], r["n_shingles"], r["component_id"]) for r in J.near_components(edge).collect())
     assert got[(1, 0, 1)] == got[(2, 0, 2)] == got[(3, 0, 3)] == 1
-    assert got[(5, 4, 4)] == 2 and got[(4, 4, 4)] == 1
+    assert got[(5, 3, 4)] == 2 and got[(4, 3, 4)] == 1
     assert sum(got.values()) == len(EDGE_ROWS)
     assert J.near_components(empty).count() == 0
     assert J.keep_one(edge).columns == edge.columns
@@ -76,7 +76,7 @@ def test_pigeonhole_holds_for_random_pairs():
         y = np.unique(np.concatenate([x[d:], r.integers(0, 2**63, d).astype(np.uint64)]))
         if not J.linked(x, y, 90) or np.array_equal(x, y):
             continue
-        keys = lambda s: {int(k) for b, m in J.bands_for(len(s), 90) for k in J.keys_of(J.segment_sums(s, m)[1], b, np.arange(m))}
+        keys = lambda s: {int(k) for own in J.indexed_keys(s, 90) for k in own}
         assert keys(x) & keys(y)
         apart = int(np.bitwise_count(J.parity_sketch(x).view(np.uint64) ^ J.parity_sketch(y).view(np.uint64)).sum())
         assert apart <= len(np.setxor1d(x, y))
