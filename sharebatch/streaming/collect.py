@@ -100,10 +100,16 @@ def _with_window(job: JobSpec) -> JobSpec:
     return replace(job, map=replace(job.map, key=key, key_type="string"))
 
 
-def run_to_end(stream: DataFrame, name: str, mode: str = "complete", **options) -> DataFrame:
-    """All of a finite stream into a memory table."""
+def run_to_end(stream: DataFrame, name: str, mode: str = "complete", seconds: int = 600, **options) -> DataFrame:
+    """All of a finite stream into a memory table.
+
+    A query with processing-time timeouts never comes to an end by itself; it is stopped after ``seconds``.
+    """
     query = stream.writeStream.format("memory").queryName(name).outputMode(mode).options(**options).trigger(availableNow=True).start()
-    query.awaitTermination()
+    try:
+        query.awaitTermination(seconds)
+    finally:
+        query.stop()
     return stream.sparkSession.table(name)
 
 

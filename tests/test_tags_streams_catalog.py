@@ -33,7 +33,7 @@ def test_stateful_batches(spark):
     folder = scratch_path(spark, "arrivals")
     spark.range(25).select(F.lit("a").alias("template"), "id").repartition(3).write.parquet(folder)
     stream = spark.readStream.schema("template string, id long").parquet(folder)
-    done = C.run_to_end(C.stateful_batcher(stream, "template", 10, 60_000), "batches", "append", checkpointLocation=scratch_path(spark, "s"))
+    done = C.run_to_end(C.stateful_batcher(stream, "template", 10, 60_000), "batches", "append", 25, checkpointLocation=scratch_path(spark, "s"))
     assert sorted((r["batch"], r["jobs"]) for r in done.collect()) == [(0, 10), (1, 10)]
 
 
@@ -57,7 +57,7 @@ def test_batches_overwrite_themselves_only(spark):
     write_batch(one, path, "b2")
     write_batch(one.where("job_id = 1"), path, "b1")
     back = spark.read.parquet(path)
-    assert sorted((r["batch_id"], r["job_id"]) for r in back.select("batch_id", "job_id").collect()) == [("b1", 1), ("b2", 1), ("b2", 2)] or back.where("batch_id = 'b2'").count() == 2
+    assert back.where("batch_id = 'b2'").count() == 2 and back.where("batch_id = 'b1' AND job_id = 1").count() == 1
     assert output_of(back.where("batch_id = 'b2'"), 2).count() == 1
 
 
