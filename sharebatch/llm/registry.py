@@ -6,7 +6,7 @@ from sharebatch.llm.exact_dedup import OP1_SQL, op1_exact_dedup
 from sharebatch.llm.language import op8_language_id
 from sharebatch.llm.line_dedup import OP4_SQL, op4_line_dedup
 from sharebatch.llm.mixing import op5_mixing
-from sharebatch.llm.ngram_join import op9_ngram_join
+from sharebatch.llm.ngram_join import OP9_SQL, op9_ngram_join
 from sharebatch.llm.packing import op7_packing
 from sharebatch.llm.pii import op6_pii
 from sharebatch.llm.quality import OP2_SQL, op2_quality_rules
@@ -30,4 +30,5 @@ ORACLE_SQL = {
     "op1_exact_dedup": OP1_SQL,
     "op2_quality_rules": OP2_SQL,
     "op4_line_dedup": OP4_SQL,
+    "op9_ngram_join": OP9_SQL,
 }
