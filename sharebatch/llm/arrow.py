@@ -21,7 +21,7 @@ def texts(batch: pa.RecordBatch, name: str = "text") -> list[bytes]:
     return [x or b"" for x in batch.column(name).cast(pa.binary()).to_pylist()]
 
 
-def slices_of_bytes(batches: Iterator[pa.RecordBatch], name: str, size: int = 6_000_000) -> Iterator[pa.RecordBatch]:
+def slices_of_bytes(batches: Iterator[pa.RecordBatch], name: str, size: int = 3_000_000) -> Iterator[pa.RecordBatch]:
     """Batches whose texts have about ``size`` bytes, or one row."""
     for batch in batches:
         ends = np.cumsum(pc.fill_null(pc.binary_length(batch.column(name)), 0).to_numpy(zero_copy_only=False).astype(np.int64))

@@ -52,7 +52,7 @@ HOT = 4096
 BAND_RATIO = 1.4
 SKETCH_WORDS = 16
 MAX_STARS = 2
-_REMEMBERED = 400_000
+_REMEMBERED = 200_000
 _U = np.uint64
 
 

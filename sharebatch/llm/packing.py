@@ -37,7 +37,7 @@ CAPACITY = 4096
 END_ID = 1
 TOKENIZER = "word_bpe_49k.json"
 #: Chunks and words whose ids a worker remembers.
-REMEMBERED = 1_000_000
+REMEMBERED = 350_000
 #: How the vocabulary's splitter cuts words, its order included.
 _PIECES = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|\p{L}+|\p{N}|[^\s\p{L}\p{N}]+")
 #: Printable ASCII and Latin letters that normalisation leaves alone and that have a lower case of one character.

@@ -44,6 +44,8 @@ MIN_DIGITS = 7
 SIMILAR_DIGITS = 8
 CHAIN_GAP = 40
 ROUNDS = 12
+#: Log odds, beside what is learned, that repeats of a unit have one label.
+REPEAT = 4.0
 DIMENSION = 1 << 12
 
 #: The patterns of the base kinds.
@@ -217,7 +219,7 @@ class SkipChainField:
             setattr(self, name, strength * np.clip(np.log(joint / np.outer(share, share)), -3, 3))
         # a repeat is the same thing: its label is at least favoured
         self.skip = np.maximum(self.skip, 0) * np.eye(k) + np.minimum(self.skip, 0) * (1 - np.eye(k))
-        self.skip += 1.5 * np.eye(k)
+        self.skip += REPEAT * np.eye(k)
 
     def marginals(self, docs: list[list[Unit]], rounds: int = ROUNDS, damping: float = 0.3) -> np.ndarray:
         """Loopy sum-product over the units of all documents at once."""

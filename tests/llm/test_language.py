@@ -3,6 +3,7 @@ import zlib
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from sharebatch.llm import language as G
 from tests.llm.conftest import EDGE_ROWS
@@ -50,5 +51,5 @@ def test_edge_cases(spark, edge, empty):
     assert {(1, "und"), (2, "und"), (3, "und")} <= got
     assert G.identify(edge).count() == len(EDGE_ROWS)
     assert G.identify(empty).count() == 0
-    unlabelled = edge.withColumn("lang", edge["kept"].cast("int").cast("string"))
+    unlabelled = edge.withColumn("lang", F.lit(None).cast("string"))
     assert {r["lang_pred"] for r in G.identify(unlabelled).collect()} == {"und"}
