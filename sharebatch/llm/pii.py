@@ -45,7 +45,9 @@ SIMILAR_DIGITS = 8
 CHAIN_GAP = 40
 ROUNDS = 12
 #: Log odds, beside what is learned, that repeats of a unit have one label.
-REPEAT = 4.0
+REPEAT = 8.0
+#: Most that a unit's own features say for "other": patterns miss things, so their silence is weak evidence.
+SILENCE = 3.0
 DIMENSION = 1 << 12
 
 #: The patterns of the base kinds.
@@ -230,6 +232,7 @@ class SkipChainField:
         x = np.array([u.features for row in docs for u in row])
         y = np.array([u.label for row in docs for u in row])
         node = self.weights[x].sum(1)
+        node[:, 0] = np.minimum(node[:, 0], node[:, 1:].max(1) + SILENCE)
         seen = np.where(y[:, None] > 0, np.where(np.eye(k)[y] > 0, 0.0, -30.0), node - node.max(1, keepdims=True))
         source = np.concatenate([chain[:, 0], skip[:, 0], chain[:, 1], skip[:, 1]])
         target = np.concatenate([chain[:, 1], skip[:, 1], chain[:, 0], skip[:, 0]])

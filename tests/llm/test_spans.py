@@ -90,6 +90,7 @@ def _brute_marginals(field, row):
     k, n = len(P.LABELS), len(row)
     chain, skip, _ = field.edges([row])
     node = field.weights[np.array([u.features for u in row])].sum(1)
+    node[:, 0] = np.minimum(node[:, 0], node[:, 1:].max(1) + P.SILENCE)
     node = node - node.max(1, keepdims=True)
     out = np.zeros((n, k))
     for ys in itertools.product(range(k), repeat=n):
