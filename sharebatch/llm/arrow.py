@@ -2,13 +2,27 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import gc
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
 
+_OWNER: list = [None, None]
+
+
+def claim(name: str, release: Callable[[], object] = lambda: None) -> None:
+    """What an operator remembers in a worker goes when another operator starts there; workers outlive stages."""
+    if _OWNER[0] != name:
+        if _OWNER[1] is not None:
+            _OWNER[1]()
+            gc.collect()
+            pa.default_memory_pool().release_unused()
+        _OWNER[:] = [name, release]
+
+
 def slices(batches: Iterator[pa.RecordBatch], rows: int = 1024) -> Iterator[pa.RecordBatch]:
     """Batches of at most ``rows`` rows, so that a function's own lists stay small."""
     for batch in batches:

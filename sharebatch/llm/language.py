@@ -26,6 +26,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from sharebatch.llm.arrow import claim
 from sharebatch.llm.common import documents
 
 SAMPLE_DOCS = 4000
@@ -294,8 +295,14 @@ def _emissions(key: int, shared) -> _Emissions:
     return _Emissions(shared.value)
 
 
+def _forget() -> None:
+    _emissions.cache_clear()
+    _SHORT.clear()
+
+
 def _predict(shared):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        claim("language", _forget)
         field = shared.value
         known = _emissions(id(field), shared) if field is not None else None
         for batch in batches:

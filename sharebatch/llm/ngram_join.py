@@ -41,7 +41,7 @@ import zstandard
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from sharebatch.llm.arrow import slices, texts
+from sharebatch.llm.arrow import claim, slices, texts
 from sharebatch.llm.common import LOWER, UPPER, documents, free_shuffles, join_groups, materialise
 from sharebatch.llm.components import components
 from sharebatch.llm.exact_dedup import filter_words, look_up, repeated_bits
@@ -164,6 +164,7 @@ def _index(width: int, percent: int):
     """Sets, sketches and keys of every text; the text itself goes along compressed, for verification."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        claim("ngrams", _WORDS.clear)
         pack = zstandard.ZstdCompressor(level=1)
         for batch in slices(batches, 512):
             sizes, hashes, sketches, packed = [], [], [], []
@@ -232,6 +233,7 @@ def _deletions(width: int, percent: int):
 
 def _verify(width: int, percent: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        claim("ngrams", _WORDS.clear)
         unpack = zstandard.ZstdDecompressor()
         known: dict[int, np.ndarray] = {}
 

@@ -30,7 +30,7 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sharebatch.llm.arrow import slices_of_bytes
+from sharebatch.llm.arrow import claim, slices_of_bytes
 from sharebatch.llm.common import documents, materialise, number_rows
 
 CAPACITY = 4096
@@ -149,6 +149,7 @@ def _cut(path: str, capacity: int):
     end = np.array([END_ID], "<u4")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        claim("packing", _encoder.cache_clear)
         encoder = _encoder(path)
         for batch in slices_of_bytes(batches, "text"):
             ids, ends = encoder.encode(batch.column("text"))

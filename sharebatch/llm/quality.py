@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sharebatch.llm.arrow import slices, texts
+from sharebatch.llm.arrow import claim, slices, texts
 from sharebatch.llm.common import documents, join_groups, materialise
 
 MIN_WORDS = 50
@@ -62,6 +62,7 @@ def figures(text: bytes) -> tuple[int, int, int, int, int]:
 
 
 def _map_figures(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    claim("quality")
     for batch in slices(batches):
         rows = np.array([figures(t) for t in texts(batch)], np.int64).reshape(-1, len(_FIGURES))
         columns = [pa.array(rows[:, i]) for i in range(len(_FIGURES))]
