@@ -29,14 +29,15 @@ ASSIGN = r"""((?i:password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']
 ACCESS = r"AKIA[A-Z0-9]{14,}"
 HEX = r"[0-9a-f]{16,}"
 ASSIGN_VALUE = 12
-#: Weak parts.
+#: Weak parts.  A name may stand behind a prefix, as in AWS_ACCESS_KEY_ID or awsAccessKeyId.
+_NAME = r"(?:(?<![A-Za-z0-9])|(?<=[a-z0-9])(?=[A-Z]))"
 IDENTIFIER = (
-    r"(?<![A-Za-z0-9])(?:AKIA|ASIA)[A-Z0-9]{8,13}(?![A-Z0-9])"
-    r"""|(?<![A-Za-z0-9_])(?i:access_?key_?id|client_?id|account_?id|user_?name|login)["']?\x20*[:=]\x20*["']?[A-Za-z0-9_.@-]{4,}"""
+    r"(?<![A-Za-z0-9])(?:AKIA[A-Z0-9]{8,13}|ASIA[A-Z0-9]{8,})(?![A-Z0-9])"
+    rf"""|{_NAME}(?i:access_?key_?id|client_?id|account_?id|user_?name|login)["']?\x20*[:=]\x20*["']?[A-Za-z0-9_.@-]{{4,}}"""
 )
 SECRET = (
-    r"(?<![A-Za-z0-9+/_.=-])(?=[A-Za-z+/]{0,63}[0-9])(?=[a-z0-9+/]{0,63}[A-Z])(?=[A-Z0-9+/]{0,63}[a-z])[A-Za-z0-9+/]{20,64}(?![A-Za-z0-9+/])"
-    r"""|(?<![A-Za-z0-9_])(?i:pwd|passphrase|credential|private_?key)["']?\x20*[:=]\x20*["']?[^\x20\x09-\x0D"']{6,}"""
+    r"(?<![A-Za-z0-9+/_.-])(?=[A-Za-z+/]*[0-9])(?=[a-z0-9+/]*[A-Z])(?=[A-Z0-9+/]*[a-z])[A-Za-z0-9+/]{20,}(?![A-Za-z0-9+/])"
+    rf"""|{_NAME}(?i:pwd|passphrase|credential|private_?key)["']?\x20*[:=]\x20*["']?[^\x20\x09-\x0D"']{{6,}}"""
 )
 ENDPOINT = r"(?<![A-Za-z0-9])[a-z][a-z0-9+.-]{1,15}://[A-Za-z0-9_.:@/?&=%~#+-]{4,}"
 KINDS = ("assign", "access", "hex", "weak_identifier", "weak_secret", "endpoint")
