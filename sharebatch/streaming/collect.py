@@ -100,14 +100,19 @@ def _with_window(job: JobSpec) -> JobSpec:
     return replace(job, map=replace(job.map, key=key, key_type="string"))
 
 
-def run_to_end(stream: DataFrame, name: str, mode: str = "complete", seconds: int = 600, **options) -> DataFrame:
-    """All of a finite stream into a memory table.
+def run_to_end(stream: DataFrame, name: str, mode: str = "complete", seconds: int | None = None, **options) -> DataFrame:
+    """All of a finite stream into a memory table, however long it takes.
 
-    A query with processing-time timeouts never comes to an end by itself; it is stopped after ``seconds``.
+    A query with processing-time timeouts never comes to an end by itself; it is stopped after ``seconds``, where given.
     """
     query = stream.writeStream.format("memory").queryName(name).outputMode(mode).options(**options).trigger(availableNow=True).start()
     try:
-        query.awaitTermination(seconds)
+        if seconds is not None:
+            query.awaitTermination(seconds)
+        else:
+            query.awaitTermination()
+            if query.isActive:
+                raise RuntimeError(f"stream {name} has not come to its end")
     finally:
         query.stop()
     return stream.sparkSession.table(name)
