@@ -5,11 +5,13 @@ at sign and runs of digits with separators that hold at least ``MIN_DIGITS`` dig
 "other" and needs no node.  Units of a document are connected
 
 * in a chain, where they lie at most ``CHAIN_GAP`` code points apart, and
-* by skip edges between successive repeats of the same or a similar unit (equal address, or equal last digits),
+* by skip edges between repeats of the same or a similar unit (equal address, or equal last digits): each repeat with every
+  recognised mention of its key, or, where a key has none, with the next repeat,
 
-so that one clearly recognised mention carries over to its repeats in other forms.  Units inside a pattern match are
-observed with its kind.  Loopy sum-product with damping runs over all units of many documents at once; units whose
-marginal for a kind reaches ``threshold`` are reported in addition.
+so that one clearly recognised mention carries over to its repeats in other forms, however many there are.  Units inside a
+pattern match are observed with its kind; what they say is fixed, so all edges to mentions are one term at the repeat.
+Loopy sum-product with damping runs over all units of many documents at once until the messages of a document
+settle; units whose marginal for a kind reaches ``threshold`` are reported in addition.
 
 Weights come from a bounded sample of documents (``sample_docs``) whose units are labelled by the patterns: node
 weights by softmax regression without the features that restate a pattern, edge potentials from the
@@ -43,7 +45,8 @@ THRESHOLD = 0.9
 MIN_DIGITS = 7
 SIMILAR_DIGITS = 8
 CHAIN_GAP = 40
-ROUNDS = 12
+#: Messages have settled when none changes by more; damping grows where a document takes far more rounds than it has units.
+SETTLED = 1e-4
 #: Log odds, beside what is learned, that repeats of a unit have one label.
 REPEAT = 8.0
 #: Most that a unit's own features say for "other": patterns miss things, so their silence is weak evidence.
@@ -223,8 +226,26 @@ class SkipChainField:
         self.skip = np.maximum(self.skip, 0) * np.eye(k) + np.minimum(self.skip, 0) * (1 - np.eye(k))
         self.skip += REPEAT * np.eye(k)
 
-    def marginals(self, docs: list[list[Unit]], rounds: int = ROUNDS, damping: float = 0.3) -> np.ndarray:
-        """Loopy sum-product over the units of all documents at once."""
+    def mentions(self, docs: list[list[Unit]]) -> tuple[np.ndarray, np.ndarray]:
+        """Scores that the recognised mentions of its key give to each unit, and which units have such mentions."""
+        n, k = sum(map(len, docs)), len(LABELS)
+        given, known = np.zeros((n, k)), np.zeros(n, bool)
+        base = 0
+        for row in docs:
+            counts: dict[str, np.ndarray] = {}
+            for unit in row:
+                if unit.label:
+                    counts.setdefault(unit.key, np.zeros(k))[unit.label] += 1
+            for i, unit in enumerate(row):
+                if unit.key in counts:
+                    known[base + i] = True
+                    if not unit.label:
+                        given[base + i] = counts[unit.key] @ self.skip
+            base += len(row)
+        return given, known
+
+    def marginals(self, docs: list[list[Unit]], rounds: int | None = None, damping: float = 0.3) -> np.ndarray:
+        """Loopy sum-product over the units of all documents at once, until messages settle or for ``rounds`` at most."""
         chain, skip, n = self.edges(docs)
         k = len(LABELS)
         if not n:
@@ -233,7 +254,10 @@ class SkipChainField:
         y = np.array([u.label for row in docs for u in row])
         node = self.weights[x].sum(1)
         node[:, 0] = np.minimum(node[:, 0], node[:, 1:].max(1) + SILENCE)
-        seen = np.where(y[:, None] > 0, np.where(np.eye(k)[y] > 0, 0.0, -30.0), node - node.max(1, keepdims=True))
+        given, known = self.mentions(docs)
+        skip = skip[~known[skip[:, 0]]]
+        free = y == 0
+        seen = np.where(free[:, None], node - node.max(1, keepdims=True) + given, np.where(np.eye(k)[y] > 0, 0.0, -30.0))
         source = np.concatenate([chain[:, 0], skip[:, 0], chain[:, 1], skip[:, 1]])
         target = np.concatenate([chain[:, 1], skip[:, 1], chain[:, 0], skip[:, 0]])
         half = len(source) // 2
@@ -242,14 +266,25 @@ class SkipChainField:
         table = np.exp(np.concatenate([forth, forth.transpose(0, 2, 1)]))
         message = np.zeros((len(source), k))
         belief = seen.copy()
-        for _ in range(rounds if half else 0):
-            out = belief[source] - message[back]
+        sizes = np.array([len(row) for row in docs])
+        doc = np.repeat(np.arange(len(docs)), sizes)[source]  # of each edge
+        live = np.flatnonzero(free[target])  # an observed unit hears nothing
+        done = 0
+        while len(live) and (rounds is None or done < rounds):
+            out = belief[source[live]] - message[back[live]]
             out -= out.max(1, keepdims=True)
-            fresh = np.log(np.einsum("ei,eij->ej", np.exp(out), table) + 1e-30)
+            fresh = np.log(np.einsum("ei,eij->ej", np.exp(out), table[live]) + 1e-30)
             fresh -= fresh.max(1, keepdims=True)
-            message = damping * message + (1 - damping) * fresh
-            belief = seen.copy()
-            np.add.at(belief, target, message)
+            # loops that swing come to rest under more and more damping
+            kept = 1 - (1 - damping) * 0.5 ** (np.maximum(done - 2 * sizes[doc[live]] - 100, 0) / 50)
+            fresh = kept[:, None] * message[live] + (1 - kept[:, None]) * fresh
+            change = fresh - message[live]
+            message[live] = fresh
+            np.add.at(belief, target[live], change)
+            moved = np.zeros(len(docs), bool)
+            moved[doc[live[np.abs(change).max(1) > SETTLED]]] = True
+            live = live[moved[doc[live]]]
+            done += 1
         return _softmax(belief)
 
 
