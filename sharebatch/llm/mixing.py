@@ -130,10 +130,12 @@ def mixed_documents(
     max_epochs: float = MAX_EPOCHS,
     seed: int = SEED,
     bins: int = BINS,
+    cut_texts: bool = True,
 ) -> DataFrame:
     """The mix itself, columns of ``docs``: a row for each repetition, texts stay where they are.
 
-    A source's last, partial repetition keeps the first words of one document, joined by single spaces.
+    A source's last, partial repetition keeps the first words of one document, joined by single spaces;
+    without ``cut_texts`` it has that document whole, so that a source ends less than one document above its target.
     """
     columns = docs.columns
     placed = _placed(docs, id_col, text_col, source_col, seed, bins)
@@ -143,7 +145,7 @@ def mixed_documents(
     rows = _shares(rows, mix_plan(keys, weights, budget, max_epochs), p)
     part, size = F.col(f"{p}part"), F.col(f"{p}size")
     words = F.regexp_extract_all(F.col(text_col), F.lit(f"[^{BLANKS}]+"), F.lit(0))
-    first = F.when(part == size, F.col(text_col)).otherwise(F.array_join(F.slice(words, 1, part.cast("int")), " "))
+    first = F.when((part == size) | F.lit(not cut_texts), F.col(text_col)).otherwise(F.array_join(F.slice(words, 1, part.cast("int")), " "))
     full = F.array_repeat(F.col(text_col), F.col(f"{p}whole").cast("int"))
     copies = F.when(size > 0, F.when(part > 0, F.concat(full, F.array(first))).otherwise(full)).otherwise(F.array().cast("array<string>"))
     out = rows.withColumn(p, F.explode(copies)).withColumn(text_col, F.col(p))
