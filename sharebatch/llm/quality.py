@@ -100,10 +100,16 @@ def judge_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 
 
 def keep_good(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", host_col: str = "source") -> DataFrame:
-    """The documents that stay, all columns.  A rejected id takes every row that carries it and fails as well."""
-    verdicts = judge_documents(docs, id_col, text_col, host_col)
-    bad = materialise(verdicts.where("NOT kept").select(F.col("doc_id").alias("_bad")).distinct(), "rejected")
-    return docs.join(bad, F.col(id_col).eqNullSafe(F.col("_bad")), "left_anti")
+    """The documents that stay, all columns.
+
+    A verdict hangs on text and host, so rows are told apart by these beside their id, which may be repeated or null.
+    """
+    key = F.struct(F.col(id_col).alias("id"), F.unhex(F.md5(F.coalesce(F.col(text_col), F.lit("")).cast("binary"))).alias("digest"))
+    wanted = docs.select(key.alias("doc_id"), F.col(text_col).alias("text"), F.col(host_col).alias("host"))
+    failed = judge_documents(wanted, "doc_id", "text", "host").where("NOT kept")
+    bad = failed.select(F.col("doc_id.id").alias("_bad"), F.col("doc_id.digest").alias("_digest"), F.col("host").alias("_host")).distinct()
+    same = F.col(id_col).eqNullSafe(F.col("_bad")) & (key["digest"] == F.col("_digest")) & F.col(host_col).cast("string").eqNullSafe(F.col("_host"))
+    return docs.join(materialise(bad, "rejected"), same, "left_anti")
 
 
 def op2_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
