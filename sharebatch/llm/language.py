@@ -1,12 +1,12 @@
 """Language of words and documents by a linear-chain conditional random field.
 
-Every word (a run of letters, in lower case) has affix, character n-gram and lexicon features, hashed into one weight
+Every word (a run of letters, in lower case; one of more than ``LONGEST`` letters makes several words) has affix, character n-gram and lexicon features, hashed into one weight
 table; learned transitions connect neighbouring words.  Forward-backward gives each word's label marginals, so text
 that changes language inside a document is labelled word by word; the document's answer is the label with the
 largest mean marginal, which is its score.
 
 Training takes a bounded sample of labelled documents (``sample_docs`` in all, spread over the labels; at most
-``words_per_doc`` words of each), and joins pieces of different documents into sequences, so that transitions see
+``words_per_doc`` words of each, in stretches from all over the text), and joins pieces of different documents into sequences, so that transitions see
 changes of language.  Inference reads whole texts of all rows.  Long texts are cut into blocks whose transfer matrices are
 chained, which gives exactly the forward-backward of the whole text in memory that does not grow with it.
 
@@ -31,6 +31,10 @@ from sharebatch.llm.common import documents
 
 SAMPLE_DOCS = 4000
 WORDS_PER_DOC = 200
+#: Words of a training sequence.
+STRETCH = 24
+#: Letters of a word; where text has no blanks, a run is cut into consecutive words of that many.
+LONGEST = 40
 DIMENSION = 1 << 17
 BLOCK = 128
 #: Words labelled at once, and words whose emissions a worker remembers.
@@ -40,7 +44,21 @@ _LETTERS = re.compile(r"[^\W\d_]+")
 
 
 def words_of(text: str) -> list[str]:
-    return [w for w in _LETTERS.findall(text.lower()) if w.isalpha()]
+    runs = [w for w in _LETTERS.findall(text.lower()) if w.isalpha()]
+    if all(len(w) <= LONGEST for w in runs):
+        return runs
+    return [w[i : i + LONGEST] for w in runs for i in range(0, len(w), LONGEST)]
+
+
+def spread(words: list[str], most: int) -> list[str]:
+    """At most ``most`` words, in stretches of equal distance from the first words to the last."""
+    if len(words) <= most:
+        return words
+    size = min(STRETCH, most)
+    n = most // size if size else 0
+    room = len(words) - size
+    starts = [room * i // (n - 1) for i in range(n)] if n > 1 else [room // 2] * n
+    return [w for at in starts for w in words[at : at + size]]
 
 
 class _Hashes(dict):
@@ -58,7 +76,7 @@ def features(word: str) -> list[int]:
     """Hashed lexicon, prefix, suffix and n-gram features."""
     if len(_SHORT) > 500_000:
         _SHORT.clear()
-    marked = f"^{word[:40]}$"
+    marked = f"^{word}$"
     found = {marked[i : i + n] for n in (1, 2, 3) for i in range(len(marked) - n + 1)}
     for n in range(1, min(len(word), 4) + 1):
         found.add("<" + word[:n])
@@ -217,7 +235,7 @@ class ChainField:
         return summed / lengths[:, None]
 
 
-def training_sequences(rows: list[tuple[list[str], int]], length: int = 24, seed: int = 3) -> list[tuple[list[str], list[int]]]:
+def training_sequences(rows: list[tuple[list[str], int]], length: int = STRETCH, seed: int = 3) -> list[tuple[list[str], list[int]]]:
     """Sequences of one text, or of a piece of one followed by a piece of another."""
     random = np.random.default_rng(seed)
     pieces = [(words[i : i + length], label) for words, label in rows for i in range(0, len(words) - length + 1, length)]
@@ -239,13 +257,16 @@ def held_out(id_col: str) -> Column:
     return F.crc32(F.col(id_col).cast("string").cast("binary")) % 5 == 0
 
 
-def _sample_words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        kept = [" ".join(words_of(t or "")[:WORDS_PER_DOC]) for t in batch.column("text").to_pylist()]
-        yield pa.RecordBatch.from_arrays([batch.column("lang"), pa.array(kept)], ["lang", "words"])
+def _sample_words(words_per_doc: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            kept = [" ".join(spread(words_of(t or ""), words_per_doc)) for t in batch.column("text").to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column("lang"), pa.array(kept)], ["lang", "words"])
+
+    return run
 
 
-def fit(docs: DataFrame, id_col: str, text_col: str, lang_col: str, sample_docs: int = SAMPLE_DOCS) -> ChainField | None:
+def fit(docs: DataFrame, id_col: str, text_col: str, lang_col: str, sample_docs: int = SAMPLE_DOCS, words_per_doc: int = WORDS_PER_DOC) -> ChainField | None:
     """Train on a sample of the rows that are not held out."""
     labelled = docs.where(F.coalesce(~held_out(id_col), F.lit(True)) & F.col(lang_col).isNotNull() & F.col(text_col).isNotNull())
     counts = {r["lang"]: r["n"] for r in labelled.groupBy(F.col(lang_col).alias("lang")).agg(F.count("*").alias("n")).collect()}  # one row per language
@@ -255,7 +276,7 @@ def fit(docs: DataFrame, id_col: str, text_col: str, lang_col: str, sample_docs:
     share = F.xxhash64(F.col(id_col), F.lit(11)).bitwiseAND(F.lit((1 << 30) - 1)) / F.lit(float(1 << 30))
     take = F.create_map(*[x for lang, n in counts.items() for x in (F.lit(lang), F.lit(min(1.0, each / n)))])
     picked = labelled.where(share < take[F.col(lang_col)]).select(F.col(lang_col).alias("lang"), F.col(text_col).alias("text"))
-    rows = picked.mapInArrow(_sample_words, "lang string, words string").collect()  # about `sample_docs` rows
+    rows = picked.mapInArrow(_sample_words(words_per_doc), "lang string, words string").collect()  # about `sample_docs` rows
     field = ChainField(sorted(counts))
     number = {lang: i for i, lang in enumerate(field.labels)}
     pairs = sorted((r["words"], number[r["lang"]]) for r in rows if r["words"])
