@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import gc
+import re
 import tempfile
 import uuid
 
@@ -25,6 +26,8 @@ def shared_dir(spark: SparkSession) -> str:
     if not found:
         found = spark.sparkContext.getCheckpointDir()
     if not found:
+        if not re.fullmatch(r"local(\[[^\]]*\])?", spark.sparkContext.master):
+            raise RuntimeError("spark.checkpoint.dir is not set: executors and driver need one shared folder")
         found = "file://" + tempfile.mkdtemp(prefix="sharebatch-")
         spark.sparkContext.setCheckpointDir(found)
     return found.rstrip("/")
@@ -47,6 +50,12 @@ def materialise(df: DataFrame, name: str, partition_by: tuple[str, ...] = ()) ->
     return spark.read.schema(df.schema).parquet(path)
 
 
+def remove(spark: SparkSession, path: str) -> None:
+    """Delete a table of ``materialise`` or a run that nothing reads any more."""
+    jvm_path = spark._jvm.org.apache.hadoop.fs.Path(path)
+    jvm_path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(jvm_path, True)
+
+
 def free_shuffles(spark: SparkSession) -> None:
     """Let Spark drop the shuffle files of plans that nobody holds any more; else they stay until the driver's next full collection."""
     gc.collect()
