@@ -97,16 +97,22 @@ def lower_ascii(text: Column) -> Column:
     return F.when(plain, F.lower(text)).otherwise(F.translate(text, UPPER, LOWER))
 
 
-def join_groups(rows: DataFrame, key: str, groups: DataFrame, size: str, total: int) -> DataFrame:
-    """``rows`` joined with the one row per key of ``groups``, whose column ``size`` counts the key's rows.
+#: Rows of a table of groups that are broadcast whole.
+BROADCAST_GROUPS = 100_000
 
-    A group above total / (4 p) rows is hot, and at most 4 p groups can be, p being the number of shuffle partitions: a
-    proven bound, so these are broadcast and their rows stay where they are.  All other groups are joined by
-    a shuffle in which no key can fill a task.
+
+def join_groups(rows: DataFrame, key: str, groups: DataFrame, size: str, total: int, small: int = BROADCAST_GROUPS) -> DataFrame:
+    """``rows`` joined with the one row per key of ``groups`` (a stored table), whose column ``size`` counts the key's rows.
+
+    At most ``small`` groups are broadcast.  Of more, a group above total / (4 p) rows is hot, and at most 4 p groups can
+    be, p being the number of shuffle partitions: a proven bound, so these are broadcast and their rows stay where they
+    are.  All other groups are joined by a shuffle in which no key can fill a task.
     """
-    limit = max(total // (4 * shuffle_partitions(rows.sparkSession)), 1)
     side = groups.withColumnRenamed(key, "_key")
     meets = F.col(key).eqNullSafe(F.col("_key"))
+    if groups.limit(small + 1).count() <= small:
+        return rows.join(F.broadcast(side), meets).drop("_key")
+    limit = max(total // (4 * shuffle_partitions(rows.sparkSession)), 1)
     hot = F.broadcast(side.where(F.col(size) > limit))
     warm = rows.join(hot, meets).drop("_key")
     rest = rows.join(hot.select("_key"), meets, "left_anti")

@@ -5,10 +5,12 @@ stops at ``max_epochs`` times its own size and what it cannot take is reshared b
 the fixed point is a water level L with target = min(weight * L, cap), found by one pass over the sources sorted
 by cap / weight.  A source's target is then sampled as whole repetitions of all its documents and, for the rest,
 its documents in the order of a seeded hash until the rest is full; the last one gives only the words needed.
-The order is cut into bins of the hash, so that a task sorts the rows of one bin and never a whole source.
+The order is cut into bins of the hash, so that a task sorts the rows of one bin and never a whole source; the plan names
+the document at which each source ends, and rows meet the plan alone.
 
 Defined cases: a null text has size 0; a null source is a source; a source of size 0 gets target 0; ties in the hash
-go by doc_id and size, equal rows are interchangeable; an empty table gives an empty result; other columns are ignored.
+go by doc_id and size; equal rows are interchangeable (in ``mixed_documents`` those at the end of a source share what is left
+equally); an empty table gives an empty result; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -25,6 +27,8 @@ BUDGET = 1.5
 MAX_EPOCHS = 2
 SEED = 77
 BINS = 1024
+#: Files of tables with one row per source.
+FILES = 8
 
 
 def word_count(text: Column) -> Column:
@@ -59,43 +63,52 @@ def _placed(docs: DataFrame, id_col: str, text_col: str, source_col: str, seed:
         "size": word_count(F.col(text_col)),
         "h": mixed,
         "bin": F.pmod(F.shiftright(mixed, 20), F.lit(bins)).cast("int"),
+        "id": F.col(id_col),
     }
 
 
 def mix_plan(keys: DataFrame, weights: tuple[int, ...] = WEIGHTS, budget: float = BUDGET, max_epochs: float = MAX_EPOCHS) -> DataFrame:
-    """One row per source: (source, members, source_size, target, whole, rest, cut, before).
+    """One row per source: (source, members, source_size, target, whole, cut, last, ties, room).
 
-    ``rest`` words are to come from a fractional repetition: all bins below ``cut``, whose words sum to ``before``, and a
-    part of bin ``cut``.
+    A fractional repetition takes all documents of the bins below ``cut``, those of bin ``cut`` in the order of (h, id,
+    size, tie) below ``last``, and ``room`` further words from the ``ties`` documents that stand at ``last``.
     """
     by_bin = keys.groupBy("source", "bin").agg(F.sum("size").alias("bin_size"), F.count("*").alias("n"))
-    by_bin = materialise(by_bin, "mix-bins")
     sizes = by_bin.groupBy("source").agg(F.sum("bin_size").alias("source_size"), F.sum("n").alias("members"))
     whole = F.when(F.col("source_size") > 0, F.floor(F.col("target") / F.col("source_size"))).otherwise(F.lit(0)).cast("long")
     plan = water_fill(sizes, weights, budget, max_epochs).withColumn("whole", whole)
-    plan = materialise(plan.withColumn("rest", F.round(F.col("target") - F.col("whole") * F.col("source_size")).cast("long")), "mix-targets")
+    plan = plan.withColumn("rest", F.round(F.col("target") - F.col("whole") * F.col("source_size")).cast("long"))
     so_far = Window.partitionBy("source").orderBy("bin").rowsBetween(Window.unboundedPreceding, -1)
-    cuts = (
-        by_bin.withColumn("before", F.coalesce(F.sum("bin_size").over(so_far), F.lit(0)))
-        .join(plan.select(F.col("source").alias("_s"), "rest"), F.col("source").eqNullSafe(F.col("_s")))
-        .where((F.col("before") < F.col("rest")) & (F.col("before") + F.col("bin_size") >= F.col("rest")))
-        .select(F.col("source").alias("_c"), F.col("bin").alias("cut"), "before")
-    )
-    joined = plan.join(cuts, F.col("source").eqNullSafe(F.col("_c")), "left").drop("_c")
-    return materialise(joined.withColumn("cut", F.coalesce("cut", F.lit(-1))), "mix-plan")
+    named = by_bin.select(F.col("source").alias("_b"), "bin", "bin_size", F.coalesce(F.sum("bin_size").over(so_far), F.lit(0)).alias("before"))
+    reached = F.struct(F.col("bin").alias("cut"), F.col("before"))
+    inside = (F.col("before") < F.col("rest")) & (F.col("before") + F.col("bin_size") >= F.col("rest"))
+    cuts = plan.join(named, F.col("source").eqNullSafe(F.col("_b")) & inside, "left").select(*plan.columns, F.when(F.col("bin").isNotNull(), reached).alias("_cut"))
+    # a table of one row per source: few files, whatever the number of partitions
+    plan = materialise(cuts.withColumn("cut", F.coalesce("_cut.cut", F.lit(-1))).withColumn("room", F.col("rest") - F.coalesce("_cut.before", F.lit(0))).drop("_cut", "rest").repartition(FILES), "mix-targets")
+
+    here = plan.where("cut >= 0").select(F.col("source").alias("_s"), "cut", "room", "members")
+    total = plan.agg(F.sum("members")).first()[0] or 0
+    at_cut = join_groups(keys, "source", here.withColumnRenamed("_s", "source"), "members", total).where("bin = cut")
+    groups = at_cut.groupBy("source", "h", "id", "size", "tie", "room").agg(F.count("*").alias("ties"))
+    order = Window.partitionBy("source").orderBy("h", "id", "size", "tie").rowsBetween(Window.unboundedPreceding, -1)
+    filled = F.col("size") * F.col("ties")
+    left = F.col("room") - F.coalesce(F.sum(filled).over(order), F.lit(0))
+    ends = groups.withColumn("left", left).where((F.col("left") > 0) & (filled >= F.col("left")))
+    ends = ends.select(F.col("source").alias("_e"), F.struct("h", "id", "size", "tie").alias("last"), "ties", F.col("left").alias("_room"))
+    joined = plan.drop("room").join(ends, F.col("source").eqNullSafe(F.col("_e")), "left").drop("_e").withColumnRenamed("_room", "room")
+    return materialise(joined.repartition(FILES), "mix-plan")
 
 
 def _shares(rows: DataFrame, plan: DataFrame, p: str = "") -> DataFrame:
     """Add the plan's columns, ``part`` and ``taken``; names of working columns start with ``p``."""
     total = plan.agg(F.sum("members")).first()[0] or 0
-    named = plan.select(F.col("source").alias(f"{p}source"), *[F.col(c).alias(f"{p}{c}") for c in ("members", "source_size", "target", "whole", "rest", "cut", "before")])
+    named = plan.select(F.col("source").alias(f"{p}source"), *[F.col(c).alias(f"{p}{c}") for c in ("members", "source_size", "target", "whole", "cut", "last", "ties", "room")])
     rows = join_groups(rows, f"{p}source", named, f"{p}members", total)
     col = lambda name: F.col(p + name)
-    clear = rows.where(col("bin") != col("cut")).withColumn(f"{p}part", F.when(col("bin") < col("cut"), col("size")).otherwise(F.lit(0).cast("long")))
-    order = Window.partitionBy(f"{p}source").orderBy(f"{p}h", f"{p}id", f"{p}size").rowsBetween(Window.unboundedPreceding, -1)
-    room = col("rest") - col("before") - F.coalesce(F.sum(f"{p}size").over(order), F.lit(0))
-    at_cut = rows.where(col("bin") == col("cut")).withColumn(f"{p}part", F.greatest(F.least(col("size"), room), F.lit(0)).cast("long"))
-    return clear.unionByName(at_cut).withColumn(f"{p}taken", col("whole") * col("size") + col("part"))
+    place = F.struct(*[col(x).alias(x) for x in ("h", "id", "size", "tie")])
+    at_last = F.when(place < col("last"), col("size")).when(place.eqNullSafe(col("last")), F.least(col("size"), F.floor(col("room") / col("ties")).cast("long")))
+    part = F.when(col("bin") < col("cut"), col("size")).when(col("bin") == col("cut"), at_last)
+    return rows.withColumn(f"{p}part", F.coalesce(part, F.lit(0)).cast("long")).withColumn(f"{p}taken", col("whole") * col("size") + col("part"))
 
 
 def mix(
@@ -114,7 +127,7 @@ def mix(
     ``whole`` counts full repetitions, ``part`` the words of a further repetition that may be cut short.
     """
     placed = _placed(docs, id_col, text_col, source_col, seed, bins)
-    keys = materialise(docs.select(F.col(id_col).alias("id"), *[c.alias(n) for n, c in placed.items()]), "mix-keys")
+    keys = materialise(docs.select(*[c.alias(n) for n, c in placed.items()], F.monotonically_increasing_id().alias("tie")), "mix-keys")
     rows = _shares(keys, mix_plan(keys, weights, budget, max_epochs))
     return rows.select(F.col("id").alias("doc_id"), "source", "size", "source_size", "target", "whole", "part", "taken")
 
@@ -139,9 +152,10 @@ def mixed_documents(
     """
     columns = docs.columns
     placed = _placed(docs, id_col, text_col, source_col, seed, bins)
+    placed["tie"] = F.lit(0).cast("long")
     keys = materialise(docs.select(*[c.alias(n) for n, c in placed.items()]), "mix-keys")
     p = f"_{uuid.uuid4().hex[:8]}_"
-    rows = docs.withColumns({p + n: c for n, c in placed.items()}).withColumn(f"{p}id", F.col(id_col))
+    rows = docs.withColumns({p + n: c for n, c in placed.items()})
     rows = _shares(rows, mix_plan(keys, weights, budget, max_epochs), p)
     part, size = F.col(f"{p}part"), F.col(f"{p}size")
     words = F.regexp_extract_all(F.col(text_col), F.lit(f"[^{BLANKS}]+"), F.lit(0))
