@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sharebatch.llm.common import materialise
+from sharebatch.llm.common import materialise, shuffle_partitions
 
 
 def _large_star(edges: DataFrame) -> DataFrame:
@@ -31,11 +31,12 @@ def components(pairs: DataFrame, a: str = "a", b: str = "b", rounds: int = 60) -
     """(node, root) for every node that has an edge and is not the smallest of its component."""
     high, low = F.greatest(a, b), F.least(a, b)
     edges = materialise(pairs.where(F.col(a) != F.col(b)).select(high.alias("u"), low.alias("v")).distinct(), "edges")
-    before = None
+    before, widest = None, shuffle_partitions(pairs.sparkSession)
     for _ in range(rounds):
         print_of = edges.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if print_of[0] == 0 or print_of == before:
             return edges.select(F.col("u").alias("node"), F.col("v").alias("root"))
         before = print_of
-        edges = materialise(_small_star(_large_star(edges)), "edges")
+        # few edges go to few files, whatever the number of partitions
+        edges = materialise(_small_star(_large_star(edges)).repartition(min(widest, 1 + print_of[0] // 100_000)), "edges")
     raise RuntimeError("components did not settle")

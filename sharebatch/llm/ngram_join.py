@@ -22,9 +22,13 @@ against the sets of other components.  Pairs inside a component need no check, s
 no link between different components is missed.  Before texts are fetched, sizes and a parity sketch
 (1,024 bits, a lower bound of the symmetric difference) rule pairs out; the remaining ones are verified on the sets.
 
+Sets are told apart by the number of their row.  No step brings all rows of a key into one task: keys are counted first,
+and rows meet the counts by ``join_groups``, which leaves the rows of hot keys where they are.
+
 Defined cases: null, empty and blank texts have no set and are linked with nothing; fewer words than ``width`` make
-one shingle; equal sets are one class, found first; rows that share a doc_id are one node; a row with null doc_id
-gets the component of its equal sets, or null; an empty table gives an empty result; other columns are ignored.
+one shingle; equal sets are one class, found first; rows that share a doc_id are one node, whose links are those of all its
+texts; a row with null doc_id is a node of its own and its component_id the smallest id linked with it, or null;
+an empty table gives an empty result; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -38,13 +42,13 @@ import numpy as np
 import pyarrow as pa
 import xxhash
 import zstandard
-from pyspark.sql import Column, DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sharebatch.llm.arrow import claim, slices, texts
+from sharebatch.llm.arrow import claim, slices, slices_of_bytes, texts
 from sharebatch.llm.common import LOWER, UPPER, documents, free_shuffles, join_groups, materialise
 from sharebatch.llm.components import components
-from sharebatch.llm.exact_dedup import filter_words, look_up, repeated_bits
+from sharebatch.llm.exact_dedup import filter_cells, look_up, repeated_cells
 
 WIDTH = 3
 PERCENT = 90
@@ -52,7 +56,11 @@ HOT = 4096
 BAND_RATIO = 1.4
 SKETCH_WORDS = 16
 MAX_STARS = 2
-_REMEMBERED = 200_000
+#: Rows of 16 bytes that are broadcast at most.
+BROADCAST_ROWS = 500_000
+#: Words whose hashes a worker remembers, and bytes of sets while it verifies.
+_REMEMBERED = 100_000
+_SET_BYTES = 24_000_000
 _U = np.uint64
 
 
@@ -166,7 +174,7 @@ def _index(width: int, percent: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         claim("ngrams", _WORDS.clear)
         pack = zstandard.ZstdCompressor(level=1)
-        for batch in slices(batches, 512):
+        for batch in slices_of_bytes(batches, "text", 2_000_000):
             sizes, hashes, sketches, packed = [], [], [], []
             band_ends, keys, key_ends = [0], [], [0]
             for text in texts(batch):
@@ -182,6 +190,7 @@ def _index(width: int, percent: int):
             flat = pa.array(np.concatenate(keys) if keys else np.zeros(0, np.int64))
             by_band = pa.ListArray.from_arrays(pa.array(key_ends, pa.int32()), flat)
             arrays = [
+                batch.column("rid"),
                 batch.column("doc_id"),
                 pa.array(sizes, pa.int64()),
                 pa.array(hashes, pa.binary()),
@@ -189,7 +198,7 @@ def _index(width: int, percent: int):
                 pa.ListArray.from_arrays(pa.array(band_ends, pa.int32()), by_band),
                 pa.array(packed, pa.binary()),
             ]
-            yield pa.RecordBatch.from_arrays(arrays, ["doc_id", "n", "set_hash", "sketch", "keys", "packed"])
+            yield pa.RecordBatch.from_arrays(arrays, ["rid", "doc_id", "n", "set_hash", "sketch", "keys", "packed"])
 
     return run
 
@@ -236,15 +245,19 @@ def _verify(width: int, percent: int):
         claim("ngrams", _WORDS.clear)
         unpack = zstandard.ZstdDecompressor()
         known: dict[int, np.ndarray] = {}
+        held = 0
 
         def set_of(rid: int, blob: bytes) -> np.ndarray:
+            nonlocal held
             if rid not in known:
-                if len(known) >= 2000:
+                if held > _SET_BYTES:
                     known.clear()
+                    held = 0
                 known[rid] = shingles(unpack.decompress(blob), width)
+                held += known[rid].nbytes
             return known[rid]
 
-        for batch in slices(batches, 512):
+        for batch in slices(batches, 256):
             a, b = batch.column("a").to_pylist(), batch.column("b").to_pylist()
             pa_, pb = batch.column("pa").to_pylist(), batch.column("pb").to_pylist()
             yes = [linked(set_of(x, p), set_of(y, q), percent) for x, y, p, q in zip(a, b, pa_, pb, strict=True)]
@@ -275,9 +288,8 @@ class _Linker:
         possible = materialise(fresh.join(named("a"), "a").join(named("b"), "b").where(_may_link(self.percent)).select("a", "b"), "possible")
         self.tested = possible if self.tested is None else self.tested.unionByName(possible)
         heavy = lambda x: self.sets.select(F.col("rid").alias(x), F.col("packed").alias(f"p{x}"))
-        kind = dict(self.sets.dtypes)["rid"]
         both = possible.join(heavy("a"), "a").join(heavy("b"), "b").select("a", "b", "pa", "pb")
-        return both.mapInArrow(_verify(self.width, self.percent), f"a {kind}, b {kind}")
+        return both.mapInArrow(_verify(self.width, self.percent), "a long, b long")
 
     def contract(self, links: DataFrame) -> None:
         by = lambda x: self.label.select(F.col("rid").alias(x), F.col("comp").alias(f"c{x}"))
@@ -289,9 +301,8 @@ class _Linker:
     def open_groups(self) -> DataFrame:
         """Rows of keys that still hold several components; keys of one component never need another look."""
         rows = self.groups.join(self.label, "rid")
-        w = Window.partitionBy("key")
-        rows = rows.withColumn("lo", F.min("comp").over(w)).withColumn("hi", F.max("comp").over(w)).where("lo <> hi").drop("lo", "hi")
-        rows = materialise(rows, "open")
+        opened = rows.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count("*").alias("c"))
+        rows = materialise(meet_counts(rows, opened.where("lo <> hi").select("key", "c"), "open-keys").drop("c"), "open")
         self.groups = rows.drop("comp")
         return rows
 
@@ -333,42 +344,61 @@ class _Linker:
                 return self.label
             if work <= 16 * n + 100_000:
                 break
-            other = F.max(F.struct("comp", "rid")).over(Window.partitionBy("key"))
-            met = rows.drop("lead").withColumn("o", other).where("o.comp <> comp").select("rid", F.col("o.rid").alias("lead"))
+            other = rows.groupBy("key").agg(F.max(F.struct("comp", "rid")).alias("o"), F.count("*").alias("c"))
+            met = meet_counts(rows.drop("lead"), other, "others").where("o.comp <> comp").select("rid", F.col("o.rid").alias("lead"))
         self.link(self.rest(rows))
         return self.label
 
 
+def meet_counts(rows: DataFrame, counted: DataFrame, name: str) -> DataFrame:
+    """``rows`` joined on key with the aggregate ``counted``, whose column ``c`` counts a key's rows."""
+    counted = materialise(counted, name)
+    return join_groups(rows, "key", counted, "c", counted.agg(F.sum("c")).first()[0] or 0)
+
+
 def _grouped(keys: DataFrame) -> DataFrame:
-    """Rows of keys that at least two sets share, with the number of sets and the smallest.
+    """Rows of keys that at least two sets share, with the number of sets and the smallest."""
+    return meet_counts(keys, keys.groupBy("key").agg(F.count("*").alias("c"), F.min("rid").alias("lead")).where("c > 1"), "shared-keys")
 
-    A set has about H + 1 keys, so even a key that a third of all sets share is a small part of the rows.
-    """
-    w = Window.partitionBy("key")
-    return keys.withColumn("c", F.count("*").over(w)).withColumn("lead", F.min("rid").over(w)).where("c > 1")
+
+def _bounded(rows: DataFrame) -> DataFrame:
+    """A stored table of narrow rows, to be broadcast if it is small."""
+    return F.broadcast(rows) if rows.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS else rows
+
+
+def _same_ids(rows: DataFrame, label: DataFrame, total: int) -> DataFrame:
+    """(node, root) of components that rows of one id connect.  Only possibly repeated ids shuffle with their sets."""
+    ids = rows.where("doc_id IS NOT NULL").withColumn("h", F.xxhash64("doc_id"))
+    cells = filter_cells(total)
+    filled = materialise(repeated_cells(ids, "h", cells), "bloom-ids")
+    suspects = look_up(ids, "h", filled, cells, "again", total).where("again").select("doc_id", "rid")
+    first = suspects.groupBy("doc_id").agg(F.min("rid").alias("a"), F.max("rid").alias("b")).where("a <> b").select("doc_id", "a")
+    pairs = materialise(suspects.join(first, "doc_id").where("rid <> a").select("a", F.col("rid").alias("b")).distinct(), "same-ids")
+    by = lambda x: label.select(F.col("rid").alias(x), F.col("comp").alias(f"c{x}"))
+    named = pairs.join(by("a"), "a", "left").join(by("b"), "b", "left")
+    return components(named.select(F.coalesce("ca", "a").alias("a"), F.coalesce("cb", "b").alias("b")))
 
 
 def near_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH, percent: int = PERCENT, hot: int = HOT) -> DataFrame:
     """(doc_id, n_shingles, component_id) for every row."""
-    wanted = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
+    wanted = docs.select(F.monotonically_increasing_id().alias("rid"), F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
     kind = dict(wanted.dtypes)["doc_id"]
-    schema = f"doc_id {kind}, n long, set_hash binary, sketch array<long>, keys array<array<long>>, packed binary"
+    schema = f"rid long, doc_id {kind}, n long, set_hash binary, sketch array<long>, keys array<array<long>>, packed binary"
     index = materialise(wanted.mapInArrow(_index(width, percent), schema), "sets")
 
     # one representative for each class of equal sets; only possibly repeated ones shuffle
     some = index.where("n > 0").withColumn("h", F.xxhash64("set_hash"))
-    total = some.count()
-    words = filter_words(total)
-    bits = materialise(repeated_bits(some.select("h"), "h", words), "bloom")
-    marked = look_up(some, "h", bits, words, "suspect")
-    suspects = marked.where("suspect").select("doc_id", "set_hash")
-    classes = materialise(suspects.groupBy("set_hash").agg(F.min("doc_id").alias("rid"), F.count("*").alias("members")), "classes")
-    names = classes.select("rid", F.col("set_hash").alias("_hash"))
-    light = marked.select("doc_id", "set_hash", "keys", "suspect")
-    stays = (F.col("doc_id") == F.col("rid")) & (F.col("set_hash") == F.col("_hash"))
-    chosen = light.where("NOT suspect AND doc_id IS NOT NULL").unionByName(light.where("suspect").join(names, stays, "left_semi"))
-
-    keys = chosen.select(F.col("doc_id").alias("rid"), F.explode(F.flatten("keys")).alias("key"))
+    total = index.count()
+    cells = filter_cells(total)
+    filled = materialise(repeated_cells(some, "h", cells), "bloom")
+    marked = look_up(some.select("rid", "doc_id", "n", "set_hash", "keys", "h"), "h", filled, cells, "suspect", total)
+    suspects = marked.where("suspect").select("rid", "doc_id", "set_hash")
+    classes = suspects.groupBy("set_hash").agg(F.min("rid").alias("head"), F.min("doc_id").alias("least"), F.count("*").alias("members"))
+    classes = materialise(classes, "classes")
+    light = marked.select("rid", "keys", "suspect")
+    chosen = light.where("NOT suspect").unionByName(light.where("suspect").join(classes.select(F.col("head").alias("rid")), "rid", "left_semi"))
+
+    keys = chosen.select("rid", F.explode(F.flatten("keys")).alias("key"))
     groups = materialise(_grouped(keys), "groups")
     free_shuffles(docs.sparkSession)
     dear = groups.where(F.col("c") > hot)
@@ -376,34 +406,45 @@ def near_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     if not dear.isEmpty():
         # sets with hot keys in more than half of a band's segments are compared at them
         lists = dear.groupBy("rid").agg(F.collect_list("key").alias("hot"))
-        texts_of = index.select(F.col("doc_id").alias("rid"), "packed").join(lists, "rid")
-        more = materialise(texts_of.mapInArrow(_deletions(width, percent), f"kind int, key long, rid {kind}").distinct(), "allocated")
+        texts_of = index.select("rid", "packed").join(lists, "rid")
+        more = materialise(texts_of.mapInArrow(_deletions(width, percent), "kind int, key long, rid long").distinct(), "allocated")
         full = more.where("kind = 1").select("key", "rid", F.lit(True).alias("full"))
         cool = groups.where(F.col("c") <= hot)
         warm = groups.where(F.col("c") > hot).drop("compare").join(full, ["key", "rid"], "left").withColumn("compare", F.coalesce("full", F.lit(False))).drop("full")
         spared = _grouped(more.where("kind = 0").select("key", "rid")).withColumn("compare", F.lit(True))
         groups = materialise(cool.unionByName(warm).unionByName(spared), "groups")
     free_shuffles(docs.sparkSession)
-    ids = groups.select("rid").distinct()
-    sets = index.select(F.col("doc_id").alias("rid"), "n", "sketch", "packed").join(ids, "rid", "left_semi").dropDuplicates(["rid"])
+    sets = index.select("rid", "n", "sketch", "packed").join(groups.select("rid").distinct(), "rid", "left_semi")
     label = _Linker(groups.drop("c"), materialise(sets, "candidates"), width, percent).run()
 
-    moved = label.where("rid <> comp").select(F.col("rid").alias("_rid"), "comp")
-    rows = marked.select("doc_id", "n", "set_hash", "suspect")
-    lone = rows.where("NOT suspect").withColumn("rid", F.col("doc_id"))
-    shared = join_groups(rows.where("suspect"), "set_hash", classes, "members", total)
-    columns = ["doc_id", "n", "rid"]
-    named = lone.select(*columns).unionByName(shared.select(*columns))
-    # class representatives repeat once for each copy; components hang on few of them
-    answer = named.join(moved, F.col("rid") == F.col("_rid"), "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("comp", "rid").alias("component_id"))
-    none = index.where("n = 0").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id"))
-    return answer.unionByName(none)
+    # every row with its set's representative; rows of one id are one node
+    alone = marked.where("NOT suspect").select("rid", "doc_id", "n").unionByName(index.where("n = 0").select("rid", "doc_id", "n"))
+    heads = classes.select("set_hash", "head", "members", "least")
+    shared = join_groups(marked.where("suspect").select("doc_id", "n", "set_hash"), "set_hash", heads, "members", total)
+    every = alone.select("doc_id", "rid").unionByName(shared.select("doc_id", F.col("head").alias("rid")))
+    roots = _same_ids(every, label, total)
+    if not roots.isEmpty():
+        both = label.select("comp", "rid").join(roots.select(F.col("node").alias("comp"), "root"), "comp", "left").select("rid", F.coalesce("root", "comp").alias("comp"))
+        new = roots.select(F.col("node").alias("rid"), F.col("root").alias("comp")).unionByName(roots.select(F.col("root").alias("rid"), F.col("root").alias("comp")).distinct())
+        label = materialise(both.unionByName(new.join(label.select("rid"), "rid", "left_anti")), "labels")
+
+    # smallest id of every component of several sets
+    several = label.groupBy("comp").agg(F.count("*").alias("sets")).where("sets > 1").select("comp")
+    in_several = materialise(label.join(several, "comp", "left_semi"), "several")
+    least = classes.select(F.col("head").alias("rid"), "least").unionByName(alone.select("rid", F.col("doc_id").alias("least"))).join(_bounded(in_several), "rid")
+    smallest = least.groupBy("comp").agg(F.min("least").alias("component"))
+    named = materialise(in_several.join(smallest, "comp").select("rid", "component"), "named")
+    columns = ["doc_id", F.col("n").alias("n_shingles")]
+    own = alone.join(_bounded(named), "rid", "left").select(*columns, F.coalesce("component", "doc_id").alias("component_id"))
+    head = heads.join(_bounded(named.withColumnRenamed("rid", "head")), "head", "left").select("set_hash", "members", F.coalesce("component", "least").alias("component_id"))
+    copies = join_groups(marked.where("suspect").select("doc_id", "n", "set_hash"), "set_hash", materialise(head, "heads"), "members", total)
+    return own.unionByName(copies.select(*columns, "component_id"))
 
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
-    """The rows of ``docs`` that are the smallest id of their component, all columns."""
+    """The rows of ``docs`` that are the smallest id of their component, all columns; rows without an id stay."""
     gone = near_components(docs, id_col, text_col, width, percent).where("doc_id <> component_id").select(F.col("doc_id").alias("_gone")).distinct()
-    return docs.join(materialise(gone, "near-copies"), F.col(id_col) == F.col("_gone"), "left_anti")
+    return docs.join(_bounded(materialise(gone, "near-copies")), F.col(id_col) == F.col("_gone"), "left_anti")
 
 
 def op9_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -41,13 +41,13 @@ def test_exact_dedup_random_and_shuffled_lookup(spark):
     df = make(spark, rows)
     want = sorted(_want_dedup(rows), key=str)
     assert _rows(X.exact_dedup(df)) == want
-    assert _rows(X.exact_dedup(df, broadcast_words=0)) == want  # the filter joined by a shuffle
+    assert _rows(X.exact_dedup(df, broadcast_cells=0)) == want  # the filter joined by a shuffle
 
 
 def test_bloom_filter_has_no_false_negative(spark):
     rows = spark.range(2000).select(F.xxhash64(F.col("id") % 1500).alias("h"))
-    words = X.filter_words(2000)
-    marked = X.look_up(rows, "h", X.repeated_bits(rows, "h", words), words, "f")
+    cells = X.filter_cells(2000)
+    marked = X.look_up(rows, "h", X.repeated_cells(rows, "h", cells), cells, "f", 2000)
     by = {r["h"]: (r["n"], r["f"]) for r in marked.groupBy("h").agg(F.count("*").alias("n"), F.min(F.col("f").cast("int")).alias("f")).collect()}
     assert all(f == 1 for n, f in by.values() if n > 1)
     assert sum(f for n, f in by.values() if n == 1) < 100
