@@ -17,6 +17,7 @@ labelled; repeated rows get equal answers; an empty table gives an empty result;
 from __future__ import annotations
 
 import functools
+import itertools
 import re
 import zlib
 from collections.abc import Iterator
@@ -44,7 +45,10 @@ _LETTERS = re.compile(r"[^\W\d_]+")
 
 
 def words_of(text: str) -> list[str]:
-    runs = [w for w in _LETTERS.findall(text.lower()) if w.isalpha()]
+    """Runs of letters; other word characters, as in a superscript, part them."""
+    runs = _LETTERS.findall(text.lower())
+    if not all(map(str.isalpha, runs)):
+        runs = ["".join(part) for run in runs for letters, part in itertools.groupby(run, str.isalpha) if letters]
     if all(len(w) <= LONGEST for w in runs):
         return runs
     return [w[i : i + LONGEST] for w in runs for i in range(0, len(w), LONGEST)]
