@@ -11,14 +11,16 @@ repeated rows count as often as they occur; other columns are ignored.
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import BooleanType, StructField, StructType
 
-from sharebatch.llm.arrow import claim, slices, texts
+from sharebatch.llm.arrow import claim, slices_of_bytes, texts
 from sharebatch.llm.common import documents, join_groups, materialise
 
 MIN_WORDS = 50
@@ -63,7 +65,7 @@ def figures(text: bytes) -> tuple[int, int, int, int, int]:
 
 def _map_figures(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     claim("quality")
-    for batch in slices(batches):
+    for batch in slices_of_bytes(batches, "text"):
         rows = np.array([figures(t) for t in texts(batch)], np.int64).reshape(-1, len(_FIGURES))
         columns = [pa.array(rows[:, i]) for i in range(len(_FIGURES))]
         yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("host"), *columns], ["doc_id", "host", *_FIGURES])
@@ -82,6 +84,18 @@ def beta_prior(mean: float | None, variance: float | None, max_strength: float =
     return mean * strength, (1 - mean) * strength
 
 
+def _shrunk(hosts: DataFrame) -> DataFrame:
+    """(host, n, host_rate) from the counts (host, n, bad), by a beta prior fitted to all hosts."""
+    hosts = materialise(hosts.withColumn("rate", F.col("bad") / F.col("n")), "hosts")
+    moments = hosts.agg(F.avg("rate").alias("mean"), F.var_pop("rate").alias("var")).first()  # two numbers
+    alpha, beta = beta_prior(moments["mean"], moments["var"])
+    return hosts.select("host", "n", ((F.col("bad") + F.lit(alpha)) / (F.col("n") + F.lit(alpha + beta))).alias("host_rate"))
+
+
+def _by_host(base: DataFrame) -> DataFrame:
+    return base.groupBy("host").agg(F.count("*").alias("n"), F.sum(F.col("base_failed").cast("long")).alias("bad"))
+
+
 def judge_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", host_col: str = "source", max_rate: float = MAX_RATE) -> DataFrame:
     """(doc_id, host, figures, base_failed, host_rate, kept) for every row."""
     wanted = docs.select(F.col(id_col).alias("doc_id"), F.col(host_col).cast("string").alias("host"), F.col(text_col).alias("text"))
@@ -89,27 +103,42 @@ def judge_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     schema = f"doc_id {kind}, host string, " + ", ".join(f"{x} long" for x in _FIGURES)
     failed = (F.col("n_words") < MIN_WORDS) | (F.col("n_repeat_words") * 100 > F.col("n_words") * MAX_REPEAT_PERCENT)
     base = materialise(wanted.mapInArrow(_map_figures, schema).withColumn("base_failed", failed), "quality")
-    hosts = base.groupBy("host").agg(F.count("*").alias("n"), F.sum(F.col("base_failed").cast("long")).alias("bad"))
-    hosts = materialise(hosts.withColumn("rate", F.col("bad") / F.col("n")), "hosts")
-    moments = hosts.agg(F.avg("rate").alias("mean"), F.var_pop("rate").alias("var")).first()  # two numbers
-    alpha, beta = beta_prior(moments["mean"], moments["var"])
-    total = hosts.agg(F.sum("n")).first()[0] or 0
-    shrunk = hosts.select("host", "n", ((F.col("bad") + F.lit(alpha)) / (F.col("n") + F.lit(alpha + beta))).alias("host_rate"))
+    shrunk = _shrunk(_by_host(base))
+    total = shrunk.agg(F.sum("n")).first()[0] or 0
     joined = join_groups(base, "host", shrunk, "n", total).drop("n")
     return joined.withColumn("kept", ~F.col("base_failed") & (F.col("host_rate") <= max_rate))
 
 
-def keep_good(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", host_col: str = "source") -> DataFrame:
+def _flag(text_col: str, names: tuple[str, ...], flag: str):
+    """The columns ``names`` and the base verdict."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        claim("quality")
+        for batch in slices_of_bytes(batches, text_col):
+            rows = [figures(t) for t in texts(batch, text_col)]
+            failed = pa.array([r[0] < MIN_WORDS or r[4] * 100 > r[0] * MAX_REPEAT_PERCENT for r in rows], pa.bool_())
+            yield pa.RecordBatch.from_arrays([*[batch.column(n) for n in names], failed], [*names, flag])
+
+    return run
+
+
+def keep_good(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", host_col: str = "source", max_rate: float = MAX_RATE) -> DataFrame:
     """The documents that stay, all columns.
 
-    A verdict hangs on text and host, so rows are told apart by these beside their id, which may be repeated or null.
+    Two passes over the texts, one for the hosts' rates and one for the verdicts, so that no text is shuffled and every row has the
+    verdict of its own text and host, whatever its id.
     """
-    key = F.struct(F.col(id_col).alias("id"), F.unhex(F.md5(F.coalesce(F.col(text_col), F.lit("")).cast("binary"))).alias("digest"))
-    wanted = docs.select(key.alias("doc_id"), F.col(text_col).alias("text"), F.col(host_col).alias("host"))
-    failed = judge_documents(wanted, "doc_id", "text", "host").where("NOT kept")
-    bad = failed.select(F.col("doc_id.id").alias("_bad"), F.col("doc_id.digest").alias("_digest"), F.col("host").alias("_host")).distinct()
-    same = F.col(id_col).eqNullSafe(F.col("_bad")) & (key["digest"] == F.col("_digest")) & F.col(host_col).cast("string").eqNullSafe(F.col("_host"))
-    return docs.join(materialise(bad, "rejected"), same, "left_anti")
+    sized = docs.select(F.col(host_col).cast("string").alias("host"), F.col(text_col).alias("text"))
+    base = sized.mapInArrow(_flag("text", ("host",), "base_failed"), "host string, base_failed boolean")
+    shrunk = _shrunk(_by_host(base))
+    total = shrunk.agg(F.sum("n")).first()[0] or 0
+    tag = uuid.uuid4().hex[:8]
+    flag, host, size, rate = (f"_{x}{tag}" for x in ("failed", "host", "size", "rate"))
+    names = tuple(docs.columns)
+    fields = StructType([*docs.schema.fields, StructField(flag, BooleanType())])
+    judged = docs.mapInArrow(_flag(text_col, names, flag), fields).where(f"NOT {flag}").withColumn(host, F.col(host_col).cast("string"))
+    verdicts = shrunk.select(F.col("host").alias(host), F.col("n").alias(size), F.col("host_rate").alias(rate))
+    return join_groups(judged, host, verdicts, size, total).where(F.col(rate) <= max_rate).select(*names)
 
 
 def op2_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
