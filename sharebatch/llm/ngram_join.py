@@ -134,6 +134,14 @@ def bands_for(n: int, percent: int) -> list[tuple[int, int, int]]:
     return [(b, m, spare) for b, m, spare in found if m - spare > 1]
 
 
+def band_bound(n: int, percent: int) -> int:
+    """H + 1 of the band that a set of n shingles lies in."""
+    if not n:
+        return 0
+    m, spare = segments_of_band(band_of(n), _bounds(n * 2 + 2, BAND_RATIO), percent)
+    return m - spare
+
+
 def indexed_keys(s: np.ndarray, percent: int) -> list[np.ndarray]:
     """A set's keys in each of its bands; empty segments count only if there are more of them than allowed for."""
     out = []
@@ -175,11 +183,12 @@ def _index(width: int, percent: int):
         claim("ngrams", _WORDS.clear)
         pack = zstandard.ZstdCompressor(level=1)
         for batch in slices_of_bytes(batches, "text", 2_000_000):
-            sizes, hashes, sketches, packed = [], [], [], []
+            sizes, bounds, hashes, sketches, packed = [], [], [], [], []
             band_ends, keys, key_ends = [0], [], [0]
             for text in texts(batch):
                 s = shingles(text, width)
                 sizes.append(len(s))
+                bounds.append(band_bound(len(s), percent))
                 hashes.append(xxhash.xxh3_128_digest(s.tobytes()))
                 sketches.append(parity_sketch(s))
                 packed.append(pack.compress(text))
@@ -193,12 +202,13 @@ def _index(width: int, percent: int):
                 batch.column("rid"),
                 batch.column("doc_id"),
                 pa.array(sizes, pa.int64()),
+                pa.array(bounds, pa.int64()),
                 pa.array(hashes, pa.binary()),
                 pa.ListArray.from_arrays(pa.array(np.arange(len(sizes) + 1) * SKETCH_WORDS, pa.int32()), pa.array(np.concatenate(sketches))),
                 pa.ListArray.from_arrays(pa.array(band_ends, pa.int32()), by_band),
                 pa.array(packed, pa.binary()),
             ]
-            yield pa.RecordBatch.from_arrays(arrays, ["rid", "doc_id", "n", "set_hash", "sketch", "keys", "packed"])
+            yield pa.RecordBatch.from_arrays(arrays, ["rid", "doc_id", "n", "bound", "set_hash", "sketch", "keys", "packed"])
 
     return run
 
@@ -320,18 +330,22 @@ class _Linker:
         """All pairs of different components that share a key, but for pairs of spared sets at hot keys."""
         sizes = rows.groupBy("key", "comp").agg(F.count("*").alias("size"))
         main = sizes.groupBy("key").agg(F.max_by("comp", F.struct("size", "comp")).alias("main"))
-        # sizes and sketches of half the length travel along, so that the join itself leaves out what cannot link
+        # sizes and sketches of half the length travel along, so that the join itself leaves out what cannot link; then pairs
+        # must share as many keys as their sizes ask for, unless hot keys were taken from one of them
         half = SKETCH_WORDS // 2
         folded = F.array(*[F.col("sketch")[i].bitwiseXOR(F.col("sketch")[i + half]) for i in range(half)])
-        light = self.sets.select("rid", "n", folded.alias("sketch"))
+        light = self.sets.select("rid", "n", F.when(F.col("spent"), 0).otherwise(F.col("bound")).alias("bound"), folded.alias("sketch"))
         marked = rows.join(main, "key").join(light, "rid")
         outside = marked.where("comp <> main").select(
-            F.col("key").alias("kx"), F.col("rid").alias("x"), F.col("comp").alias("cx"), F.col("compare").alias("ex"), F.col("n").alias("nb"), F.col("sketch").alias("sb")
+            F.col("key").alias("kx"), F.col("rid").alias("x"), F.col("comp").alias("cx"), F.col("compare").alias("ex"), F.col("n").alias("nb"), F.col("bound").alias("bb"), F.col("sketch").alias("sb")
         )
-        inside = marked.select("key", "rid", "comp", "compare", "main", F.col("n").alias("na"), F.col("sketch").alias("sa"))
+        inside = marked.select("key", "rid", "comp", "compare", "main", F.col("n").alias("na"), F.col("bound").alias("ba"), F.col("sketch").alias("sa"))
         meets = (F.col("key") == F.col("kx")) & F.expr("comp <> cx AND (comp = main OR rid < x) AND (compare OR ex)")
         met = inside.join(outside, meets & _may_link(self.percent, half))
-        return met.select(F.least("x", "rid").alias("a"), F.greatest("x", "rid").alias("b")).distinct()
+        differences = F.floor((F.col("na") + F.col("nb")) * (100 - self.percent) / F.lit(100 + self.percent))
+        smaller = F.when((F.col("ba") == 0) | (F.col("bb") == 0), 0).when(F.col("na") <= F.col("nb"), F.col("ba")).otherwise(F.col("bb"))
+        pairs = met.groupBy(F.least("x", "rid").alias("a"), F.greatest("x", "rid").alias("b"), (smaller - differences).cast("long").alias("need")).agg(F.count("*").alias("met"))
+        return pairs.where("met >= need").select("a", "b")
 
     def run(self) -> DataFrame:
         met = self.groups.where("lead <> rid")
@@ -383,7 +397,7 @@ def near_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     """(doc_id, n_shingles, component_id) for every row."""
     wanted = docs.select(F.monotonically_increasing_id().alias("rid"), F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
     kind = dict(wanted.dtypes)["doc_id"]
-    schema = f"rid long, doc_id {kind}, n long, set_hash binary, sketch array<long>, keys array<array<long>>, packed binary"
+    schema = f"rid long, doc_id {kind}, n long, bound long, set_hash binary, sketch array<long>, keys array<array<long>>, packed binary"
     index = materialise(wanted.mapInArrow(_index(width, percent), schema), "sets")
 
     # one representative for each class of equal sets; only possibly repeated ones shuffle
@@ -403,6 +417,7 @@ def near_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     free_shuffles(docs.sparkSession)
     dear = groups.where(F.col("c") > hot)
     groups = groups.withColumn("compare", F.lit(True))
+    spent = dear.select("rid").distinct().withColumn("spent", F.lit(True))
     if not dear.isEmpty():
         # sets with hot keys in more than half of a band's segments are compared at them
         lists = dear.groupBy("rid").agg(F.collect_list("key").alias("hot"))
@@ -414,7 +429,8 @@ def near_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         spared = _grouped(more.where("kind = 0").select("key", "rid")).withColumn("compare", F.lit(True))
         groups = materialise(cool.unionByName(warm).unionByName(spared), "groups")
     free_shuffles(docs.sparkSession)
-    sets = index.select("rid", "n", "sketch", "packed").join(groups.select("rid").distinct(), "rid", "left_semi")
+    sets = index.select("rid", "n", "bound", "sketch", "packed").join(groups.select("rid").distinct(), "rid", "left_semi")
+    sets = sets.join(spent, "rid", "left").withColumn("spent", F.coalesce("spent", F.lit(False)))
     label = _Linker(groups.drop("c"), materialise(sets, "candidates"), width, percent).run()
 
     # every row with its set's representative; rows of one id are one node

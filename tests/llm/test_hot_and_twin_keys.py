@@ -11,6 +11,7 @@ from sharebatch.llm import line_dedup as L
 from sharebatch.llm import ngram_join as J
 from tests.llm.conftest import make
 from tests.llm.test_dedup_and_lines import _got_lines, _want_lines
+from tests.llm.test_ngram_join import brute
 
 
 def _words(seed, n=80):
@@ -68,3 +69,19 @@ def test_a_letter_anywhere_counts():
     assert G.words_of("10 m²") == ["m"]
     assert G.words_of("²x³y 12_3") == ["x", "y"]
     assert G.words_of("² 10 _") == []
+
+
+def test_pairs_near_the_threshold_all_link(spark, monkeypatch):
+    """Small edits of few long texts: many pairs lie just inside or outside the threshold and pairs must share many keys."""
+    monkeypatch.setattr(J, "MAX_STARS", 0)
+    r = random.Random(11)
+    bases = [_words(seed, n) for seed, n in ((1, 60), (2, 120), (3, 200))]
+    rows = []
+    for d in range(150):
+        words = list(r.choice(bases))
+        for _ in range(r.randint(0, 8)):
+            i = r.randrange(len(words))
+            words[i : i + 1] = [f"v{r.randrange(3000)}"]
+        rows.append((d, " ".join(words)))
+    got = {x["doc_id"]: (x["n_shingles"], x["component_id"]) for x in J.near_components(spark.createDataFrame(rows, "doc_id long, text string"), width=5, percent=80).collect()}
+    assert got == brute(rows, 5, 80)
