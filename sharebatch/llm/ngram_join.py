@@ -42,7 +42,7 @@ import numpy as np
 import pyarrow as pa
 import xxhash
 import zstandard
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from sharebatch.llm.arrow import claim, slices, slices_of_bytes, texts
@@ -55,7 +55,10 @@ PERCENT = 90
 HOT = 4096
 BAND_RATIO = 1.4
 SKETCH_WORDS = 16
-MAX_STARS = 2
+MAX_STARS = 4
+PAIR_ROUNDS = 3
+#: Candidate pairs that are verified without looking for the best ones first.
+FEW_PAIRS = 20_000
 #: Rows of 16 bytes that are broadcast at most.
 BROADCAST_ROWS = 500_000
 #: Words whose hashes a worker remembers, and bytes of sets while it verifies.
@@ -310,10 +313,12 @@ class _Linker:
 
     def open_groups(self) -> DataFrame:
         """Rows of keys that still hold several components; keys of one component never need another look."""
-        rows = self.groups.join(self.label, "rid")
+        # popular sets share keys with many others: the best ones to lead
+        popular = F.sum("c").over(Window.partitionBy("rid"))
+        rows = self.groups.join(self.label, "rid").withColumn("popular", popular)
         opened = rows.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count("*").alias("c"))
-        rows = materialise(meet_counts(rows, opened.where("lo <> hi").select("key", "c"), "open-keys").drop("c"), "open")
-        self.groups = rows.drop("comp")
+        rows = materialise(meet_counts(rows.drop("c"), opened.where("lo <> hi").select("key", "c"), "open-keys"), "open")
+        self.groups = rows.drop("comp", "popular")
         return rows
 
     def star(self, met: DataFrame) -> DataFrame:
@@ -322,9 +327,14 @@ class _Linker:
         best = times.groupBy("rid").agg(F.max_by("lead", F.struct("times", "lead")).alias("lead"))
         return best.select(F.least("lead", "rid").alias("a"), F.greatest("lead", "rid").alias("b")).distinct()
 
-    def link(self, pairs: DataFrame) -> None:
-        self.contract(materialise(self.verify(pairs), "links"))
+    def link(self, pairs: DataFrame) -> int:
+        """Verify pairs and contract what they link; the number of links."""
+        links = materialise(self.verify(pairs), "links")
+        found = links.count()
+        if found:
+            self.contract(links)
         free_shuffles(self.groups.sparkSession)
+        return found
 
     def rest(self, rows: DataFrame) -> DataFrame:
         """All pairs of different components that share a key, but for pairs of spared sets at hot keys."""
@@ -345,22 +355,38 @@ class _Linker:
         differences = F.floor((F.col("na") + F.col("nb")) * (100 - self.percent) / F.lit(100 + self.percent))
         smaller = F.when((F.col("ba") == 0) | (F.col("bb") == 0), 0).when(F.col("na") <= F.col("nb"), F.col("ba")).otherwise(F.col("bb"))
         pairs = met.groupBy(F.least("x", "rid").alias("a"), F.greatest("x", "rid").alias("b"), (smaller - differences).cast("long").alias("need")).agg(F.count("*").alias("met"))
-        return pairs.where("met >= need").select("a", "b")
+        return pairs.where("met >= need").select("a", "b", (F.col("met") - F.col("need")).alias("spare"))
+
+    def link_between(self, pairs: DataFrame) -> None:
+        """Verify what is needed of ``pairs`` to know which components are linked.
+
+        First the pair with most keys to spare of every two components; most others then lie inside a component.
+        """
+        by = lambda x: self.label.select(F.col("rid").alias(x), F.col("comp").alias(f"c{x}"))
+        for _ in range(PAIR_ROUNDS):
+            named = pairs.join(by("a"), "a").join(by("b"), "b").where("ca <> cb")
+            pairs = materialise(named.select("a", "b", "spare", F.least("ca", "cb").alias("x"), F.greatest("ca", "cb").alias("y")), "pairs")
+            best = pairs.groupBy("x", "y").agg(F.max_by(F.struct("a", "b"), F.struct("spare", "a", "b")).alias("p")).select("p.a", "p.b")
+            n, between = pairs.count(), best.count()
+            if n <= FEW_PAIRS or n <= 2 * between or self.link(best) * 20 < between:
+                break
+            pairs = pairs.select("a", "b", "spare")
+        self.link(pairs.select("a", "b"))
 
     def run(self) -> DataFrame:
         met = self.groups.where("lead <> rid")
         for turn in range(MAX_STARS + 1):
-            self.link(self.star(met))
+            found = self.link(self.star(met))
             rows = self.open_groups()
             left = rows.groupBy("key", "comp").agg(F.count("*").alias("s")).groupBy("key").agg(F.sum("s").alias("all"), F.max("s").alias("main"))
             work, n = left.agg(F.sum((F.col("all") - F.col("main")) * F.col("all")), F.sum("all")).first()
             if not n:
                 return self.label
-            if work <= 16 * n + 100_000:
+            if work <= 8 * n + 100_000 or (turn and found * 500 < n):
                 break
-            other = rows.groupBy("key").agg(F.max(F.struct("comp", "rid")).alias("o"), F.count("*").alias("c"))
-            met = meet_counts(rows.drop("lead"), other, "others").where("o.comp <> comp").select("rid", F.col("o.rid").alias("lead"))
-        self.link(self.rest(rows))
+            other = rows.groupBy("key").agg(F.max(F.struct("popular", "comp", "rid")).alias("o"), F.count("*").alias("c"))
+            met = meet_counts(rows.drop("lead", "c"), other, "others").where("o.comp <> comp").select("rid", F.col("o.rid").alias("lead"))
+        self.link_between(self.rest(rows))
         return self.label
 
 
@@ -431,7 +457,7 @@ def near_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     free_shuffles(docs.sparkSession)
     sets = index.select("rid", "n", "bound", "sketch", "packed").join(groups.select("rid").distinct(), "rid", "left_semi")
     sets = sets.join(spent, "rid", "left").withColumn("spent", F.coalesce("spent", F.lit(False)))
-    label = _Linker(groups.drop("c"), materialise(sets, "candidates"), width, percent).run()
+    label = _Linker(groups, materialise(sets, "candidates"), width, percent).run()
 
     # every row with its set's representative; rows of one id are one node
     alone = marked.where("NOT suspect").select("rid", "doc_id", "n").unionByName(index.where("n = 0").select("rid", "doc_id", "n"))
