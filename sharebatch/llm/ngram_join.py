@@ -291,7 +291,8 @@ class _Linker:
 
     def __init__(self, groups: DataFrame, sets: DataFrame, width: int, percent: int):
         self.groups, self.sets, self.width, self.percent = groups, sets, width, percent
-        self.label = materialise(groups.select("rid").distinct().withColumn("comp", F.col("rid")), "labels")
+        #: (rid, comp) of the sets whose component has another name than theirs
+        self.moved = materialise(groups.select("rid", F.col("rid").alias("comp")).limit(0), "moved")
         self.tested: DataFrame | None = None
 
     def verify(self, pairs: DataFrame) -> DataFrame:
@@ -304,21 +305,23 @@ class _Linker:
         both = possible.join(heavy("a"), "a").join(heavy("b"), "b").select("a", "b", "pa", "pb")
         return both.mapInArrow(_verify(self.width, self.percent), "a long, b long")
 
+    def named(self, rows: DataFrame, rid: str, comp: str) -> DataFrame:
+        """Add the component of the set in column ``rid``."""
+        moved = self.moved.select(F.col("rid").alias(rid), F.col("comp").alias("_comp"))
+        return rows.join(_bounded(moved), rid, "left").withColumn(comp, F.coalesce("_comp", rid)).drop("_comp")
+
     def contract(self, links: DataFrame) -> None:
-        by = lambda x: self.label.select(F.col("rid").alias(x), F.col("comp").alias(f"c{x}"))
-        between = links.join(by("a"), "a").join(by("b"), "b").select(F.col("ca").alias("a"), F.col("cb").alias("b"))
-        roots = components(between)
-        moved = self.label.join(roots, self.label["comp"] == roots["node"], "left")
-        self.label = materialise(moved.select("rid", F.coalesce("root", "comp").alias("comp")), "labels")
+        between = self.named(self.named(links, "a", "ca"), "b", "cb")
+        roots = materialise(components(between.select(F.col("ca").alias("a"), F.col("cb").alias("b"))), "roots")
+        again = self.moved.join(roots.withColumnRenamed("node", "comp"), "comp", "left").select("rid", F.coalesce("root", "comp").alias("comp"))
+        self.moved = materialise(again.unionByName(roots.select(F.col("node").alias("rid"), F.col("root").alias("comp"))), "moved")
 
     def open_groups(self) -> DataFrame:
         """Rows of keys that still hold several components; keys of one component never need another look."""
-        # popular sets share keys with many others: the best ones to lead
-        popular = F.sum("c").over(Window.partitionBy("rid"))
-        rows = self.groups.join(self.label, "rid").withColumn("popular", popular)
+        rows = self.named(self.groups, "rid", "comp")
         opened = rows.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count("*").alias("c"))
         rows = materialise(meet_counts(rows.drop("c"), opened.where("lo <> hi").select("key", "c"), "open-keys"), "open")
-        self.groups = rows.drop("comp", "popular")
+        self.groups = rows.drop("comp")
         return rows
 
     def star(self, met: DataFrame) -> DataFrame:
@@ -362,9 +365,8 @@ class _Linker:
 
         First the pair with most keys to spare of every two components; most others then lie inside a component.
         """
-        by = lambda x: self.label.select(F.col("rid").alias(x), F.col("comp").alias(f"c{x}"))
         for _ in range(PAIR_ROUNDS):
-            named = pairs.join(by("a"), "a").join(by("b"), "b").where("ca <> cb")
+            named = self.named(self.named(pairs, "a", "ca"), "b", "cb").where("ca <> cb")
             pairs = materialise(named.select("a", "b", "spare", F.least("ca", "cb").alias("x"), F.greatest("ca", "cb").alias("y")), "pairs")
             best = pairs.groupBy("x", "y").agg(F.max_by(F.struct("a", "b"), F.struct("spare", "a", "b")).alias("p")).select("p.a", "p.b")
             n, between = pairs.count(), best.count()
@@ -381,13 +383,15 @@ class _Linker:
             left = rows.groupBy("key", "comp").agg(F.count("*").alias("s")).groupBy("key").agg(F.sum("s").alias("all"), F.max("s").alias("main"))
             work, n = left.agg(F.sum((F.col("all") - F.col("main")) * F.col("all")), F.sum("all")).first()
             if not n:
-                return self.label
-            if work <= 8 * n + 100_000 or (turn and found * 500 < n):
+                return self.moved
+            if work <= 16 * n + 100_000 or (turn and found * 500 < n):
                 break
+            # popular sets share keys with many others: the best ones to lead
+            rows = rows.withColumn("popular", F.sum("c").over(Window.partitionBy("rid")))
             other = rows.groupBy("key").agg(F.max(F.struct("popular", "comp", "rid")).alias("o"), F.count("*").alias("c"))
             met = meet_counts(rows.drop("lead", "c"), other, "others").where("o.comp <> comp").select("rid", F.col("o.rid").alias("lead"))
         self.link_between(self.rest(rows))
-        return self.label
+        return self.moved
 
 
 def meet_counts(rows: DataFrame, counted: DataFrame, name: str) -> DataFrame:
@@ -406,7 +410,7 @@ def _bounded(rows: DataFrame) -> DataFrame:
     return F.broadcast(rows) if rows.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS else rows
 
 
-def _same_ids(rows: DataFrame, label: DataFrame, total: int) -> DataFrame:
+def _same_ids(rows: DataFrame, moved: DataFrame, total: int) -> DataFrame:
     """(node, root) of components that rows of one id connect.  Only possibly repeated ids shuffle with their sets."""
     ids = rows.where("doc_id IS NOT NULL").withColumn("h", F.xxhash64("doc_id"))
     cells = filter_cells(total)
@@ -414,9 +418,9 @@ def _same_ids(rows: DataFrame, label: DataFrame, total: int) -> DataFrame:
     suspects = look_up(ids, "h", filled, cells, "again", total).where("again").select("doc_id", "rid")
     first = suspects.groupBy("doc_id").agg(F.min("rid").alias("a"), F.max("rid").alias("b")).where("a <> b").select("doc_id", "a")
     pairs = materialise(suspects.join(first, "doc_id").where("rid <> a").select("a", F.col("rid").alias("b")).distinct(), "same-ids")
-    by = lambda x: label.select(F.col("rid").alias(x), F.col("comp").alias(f"c{x}"))
-    named = pairs.join(by("a"), "a", "left").join(by("b"), "b", "left")
-    return components(named.select(F.coalesce("ca", "a").alias("a"), F.coalesce("cb", "b").alias("b")))
+    for x in ("a", "b"):
+        pairs = pairs.join(moved.select(F.col("rid").alias(x), F.col("comp").alias(f"c{x}")), x, "left")
+    return components(pairs.select(F.coalesce("ca", "a").alias("a"), F.coalesce("cb", "b").alias("b")))
 
 
 def near_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH, percent: int = PERCENT, hot: int = HOT) -> DataFrame:
@@ -457,22 +461,20 @@ def near_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     free_shuffles(docs.sparkSession)
     sets = index.select("rid", "n", "bound", "sketch", "packed").join(groups.select("rid").distinct(), "rid", "left_semi")
     sets = sets.join(spent, "rid", "left").withColumn("spent", F.coalesce("spent", F.lit(False)))
-    label = _Linker(groups, materialise(sets, "candidates"), width, percent).run()
+    moved = _Linker(groups, materialise(sets, "candidates"), width, percent).run()
 
     # every row with its set's representative; rows of one id are one node
     alone = marked.where("NOT suspect").select("rid", "doc_id", "n").unionByName(index.where("n = 0").select("rid", "doc_id", "n"))
     heads = classes.select("set_hash", "head", "members", "least")
     shared = join_groups(marked.where("suspect").select("doc_id", "n", "set_hash"), "set_hash", heads, "members", total)
     every = alone.select("doc_id", "rid").unionByName(shared.select("doc_id", F.col("head").alias("rid")))
-    roots = _same_ids(every, label, total)
+    roots = _same_ids(every, moved, total)
     if not roots.isEmpty():
-        both = label.select("comp", "rid").join(roots.select(F.col("node").alias("comp"), "root"), "comp", "left").select("rid", F.coalesce("root", "comp").alias("comp"))
-        new = roots.select(F.col("node").alias("rid"), F.col("root").alias("comp")).unionByName(roots.select(F.col("root").alias("rid"), F.col("root").alias("comp")).distinct())
-        label = materialise(both.unionByName(new.join(label.select("rid"), "rid", "left_anti")), "labels")
+        again = moved.join(roots.withColumnRenamed("node", "comp"), "comp", "left").select("rid", F.coalesce("root", "comp").alias("comp"))
+        moved = materialise(again.unionByName(roots.select(F.col("node").alias("rid"), F.col("root").alias("comp"))), "moved")
 
     # smallest id of every component of several sets
-    several = label.groupBy("comp").agg(F.count("*").alias("sets")).where("sets > 1").select("comp")
-    in_several = materialise(label.join(several, "comp", "left_semi"), "several")
+    in_several = materialise(moved.unionByName(moved.select(F.col("comp").alias("rid"), "comp").distinct()), "several")
     least = classes.select(F.col("head").alias("rid"), "least").unionByName(alone.select("rid", F.col("doc_id").alias("least"))).join(_bounded(in_several), "rid")
     smallest = least.groupBy("comp").agg(F.min("least").alias("component"))
     named = materialise(in_several.join(smallest, "comp").select("rid", "component"), "named")
