@@ -397,7 +397,7 @@ class _Linker:
 def meet_counts(rows: DataFrame, counted: DataFrame, name: str) -> DataFrame:
     """``rows`` joined on key with the aggregate ``counted``, whose column ``c`` counts a key's rows."""
     counted = materialise(counted, name)
-    return join_groups(rows, "key", counted, "c", counted.agg(F.sum("c")).first()[0] or 0)
+    return join_groups(rows, "key", counted, "c", counted.agg(F.sum("c")).first()[0] or 0, small=0)
 
 
 def _grouped(keys: DataFrame) -> DataFrame:
