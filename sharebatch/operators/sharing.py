@@ -250,18 +250,88 @@ def share_map_parts(df: DataFrame, jobs: list[JobSpec]) -> DataFrame:
     return share_scan(narrowed, jobs)
 
 
-def merge_emissions(df: DataFrame, emits: list[tuple[int, Column]], row_id: str) -> DataFrame:
-    """(row id, k, v, occ, mask) for maps that emit several pairs from a row.
+def merge_emissions(df: DataFrame, emits: list[tuple[int, Column]]) -> DataFrame:
+    """(k, v, occ, mask) for maps that emit several pairs from a row, in one scan and without a shuffle.
 
     ``emits``: job number from 0 and its array of structs (k, v).  A job's repeats of a pair are numbered; equal pairs
-    of the same number are one tuple with several bits, so every job gets back its own multiset.
+    of the same number are one tuple with several bits, so every job gets back its own multiset.  All of it happens
+    inside the row, on its arrays.
     """
-    tagged = reduce(
-        DataFrame.unionByName,
-        [df.select(F.col(row_id).alias("row"), F.explode(pairs).alias("p")).select("row", "p.k", "p.v", F.lit(1 << i).cast("bigint").alias("bit")) for i, pairs in emits],
-    )
-    numbered = tagged.groupBy("row", "k", "v", "bit").agg(F.count("*").alias("times")).withColumn("occ", F.explode(F.sequence(F.lit(1), F.col("times"))))
-    return numbered.groupBy("row", "k", "v", "occ").agg(F.bit_or("bit").alias("mask"))
+
+    def numbered(pairs: Column) -> Column:
+        earlier = lambda p, at: F.size(F.filter(F.slice(pairs, 1, at), lambda q: q.eqNullSafe(p)))
+        return F.transform(pairs, lambda p, at: F.struct(p["k"].alias("k"), p["v"].alias("v"), (F.when(at > 0, earlier(p, at)).otherwise(0) + 1).alias("occ")))
+
+    rows = df.select(*[numbered(F.coalesce(pairs, F.array())).alias(f"e{i}") for i, pairs in emits])
+    every = F.array_distinct(F.concat(*[F.col(f"e{i}") for i, _ in emits]))
+    bit = lambda i, t: F.when(F.exists(f"e{i}", lambda x: x.eqNullSafe(t)), F.lit(1 << i).cast("bigint")).otherwise(F.lit(0).cast("bigint"))
+    tuples = F.transform(every, lambda t: F.struct(t["k"].alias("k"), t["v"].alias("v"), t["occ"].alias("occ"), reduce(lambda a, b: a.bitwiseOR(b), [bit(i, t) for i, _ in emits]).alias("mask")))
+    return rows.select(F.explode(tuples).alias("t")).select("t.*")
+
+
+# Shared output among jobs of several signatures.
+
+
+def by_signature(jobs: list[JobSpec]) -> list[list[JobSpec]]:
+    """Jobs that emit the same tuples, in the order of their first members."""
+    found: dict[tuple, list[JobSpec]] = {}
+    for j in jobs:
+        found.setdefault(j.map.signature, []).append(j)
+    return list(found.values())
+
+
+def mask_signatures(df: DataFrame, jobs: list[JobSpec], predicates: dict[int, Column] | None = None) -> DataFrame:
+    """Wrapper map of a mixed group: (sig, key slots, v, mask words), one row for each signature under which any job accepts the row.
+
+    A tuple that several jobs of a signature accept travels once; bits count within the signature.
+    """
+    groups = by_signature(jobs)
+    used = [k for k in SLOTS if any(j.map.key_type == k for j in jobs)]
+    words = max(-(-len(g) // WORD_BITS) for g in groups)
+    emits = []
+    for number, group in enumerate(groups):
+        masks = mask_words(group, predicates)
+        masks += [F.lit(0).cast("bigint")] * (words - len(masks))
+        own = [predicates[j.job_id] if predicates else j.predicate for j in group]
+        tuple_ = F.struct(F.lit(number).alias("sig"), *_slots(group[0], used), F.expr(group[0].map.value).cast("bigint").alias("v"), *[m.alias(f"mask{i}") for i, m in enumerate(masks)])
+        emits.append(F.when(_any(own), tuple_))
+    kept = df if predicates else df.where(_any([j.filter for j in jobs]))
+    return kept.select(F.explode(F.filter(F.array(*emits), lambda x: x.isNotNull())).alias("x")).select("x.*")
+
+
+def dispatch_signatures(masked: DataFrame, jobs: list[JobSpec]) -> DataFrame:
+    """Wrapper reduce of a mixed group: one aggregate on signature and key feeds each job whose bit is set."""
+    groups = by_signature(jobs)
+    slots = [c for c in masked.columns if c.startswith("k_")]
+    columns = []
+    for i in range(max(map(len, groups))):
+        hit = _has_bit(i)
+        asked = {g[i].reduce.aggregate for g in groups if i < len(g)}
+        columns += [F.count_if(hit).alias(f"m{i}"), F.count(F.when(hit, F.col("v"))).alias(f"n{i}")]
+        columns += [_aggregate(a, F.when(hit, F.col("v"))).alias(f"{a}{i}") for a in sorted(asked)]
+    emits = []
+    for number, group in enumerate(groups):
+        for i, j in enumerate(group):
+            slot = SLOTS[j.map.key_type][0]
+            agg = _finish(j.reduce.aggregate, F.col(f"{j.reduce.aggregate}{i}"), F.col(f"n{i}"))
+            row = F.struct(F.lit(j.job_id).alias("job_id"), F.col(slot).cast("string").alias("key"), agg.alias("agg"))
+            emits.append(F.when((F.col("sig") == number) & (F.col(f"m{i}") > 0), row))
+    wide = masked.groupBy("sig", *slots).agg(*columns)
+    return wide.select(F.explode(F.filter(F.array(*emits), lambda x: x.isNotNull())).alias("x")).select("x.*")
+
+
+def share_hybrid(df: DataFrame, jobs: list[JobSpec], combine: bool = True, partitions: int | None = None) -> DataFrame:
+    """One scan and one exchange for any group: common conjuncts first, then a tuple for each signature with a bit for each job."""
+    common, rest = common_conjuncts(jobs)
+    predicates = None
+    if common:
+        df = df.where(condition(common)).where(_any([condition(c) for c in rest.values()]))
+        predicates = {i: conjunction(c) for i, c in rest.items()}
+    masked = mask_signatures(df, jobs, predicates)
+    if not combine:
+        slots = [c for c in masked.columns if c.startswith("k_")]
+        masked = masked.repartition(*([partitions] if partitions else []), "sig", *slots)
+    return dispatch_signatures(masked, jobs)
 
 
 # Choice of a plan for a group.
@@ -278,6 +348,8 @@ def strategy_for(jobs: list[JobSpec]) -> str:
         return "output" if len(jobs) > WORD_BITS else "filtered_agg"
     if len({j.map.filters for j in jobs}) == 1:
         return "grouping_sets"
+    if "output" in levels:
+        return "hybrid"
     if common_conjuncts(jobs)[0]:
         return "parts"
     return "scan"
@@ -297,6 +369,7 @@ def build_group(df: DataFrame, jobs: list[JobSpec], strategy: str = "auto", comb
         "filtered_agg": lambda: share_filtered_agg(df, jobs),
         "key_filters": lambda: share_key_filters(df, jobs),
         "grouping_sets": lambda: share_grouping_sets(df, jobs),
+        "hybrid": lambda: share_hybrid(df, jobs, combine),
         "parts": lambda: share_map_parts(df, jobs),
     }
     return plans[chosen]()

@@ -8,14 +8,13 @@ from dataclasses import dataclass
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame
-from pyspark.sql import functions as F
 
 from sharebatch.operators.sharing import build_group
 from sharebatch.plans import grouping as G
 from sharebatch.plans.containment import fold_contained
 from sharebatch.plans.costmodel import CostParams
 from sharebatch.plans.jobs import JobSpec
-from sharebatch.plans.stats import collect_histogram, mask_histogram, stats_from_histogram
+from sharebatch.plans.stats import collect_histogram, file_bytes, mask_histogram, ratios_from_syntax, sample_files, signature_histogram, stats_from_histogram
 from sharebatch.sources.sinks import noop
 
 POLICIES = ("separate", "merge_all", "segments", "iterated", "gamma", "pass_class")
@@ -29,15 +28,55 @@ class Planned:
     input_bytes: float
 
 
+SOURCES = ("scan", "sample", "history", "syntax")
+
+
+def batch_stats(
+    df: DataFrame,
+    jobs: list[JobSpec],
+    p: CostParams,
+    source: str,
+    input_bytes: float,
+    size: Column | None = None,
+    sample_share: float = 0.05,
+    ratios: dict[str, float] | None = None,
+    bounds: dict[str, tuple[float, float]] | None = None,
+) -> tuple[list[G.JobStats], dict[int, float]]:
+    """Statistics of all jobs and the mask histogram, where there is one.
+
+    ``scan`` reads the columns that filters and keys name; ``sample`` a share of the files; ``history`` (ratios by label) and
+    ``syntax`` (range filters against column bounds) read nothing.
+    """
+    if source in ("scan", "sample"):
+        part, share = (df, 1.0) if source == "scan" else sample_files(df, sample_share)
+        found = collect_histogram(signature_histogram(part, jobs) if size is None else mask_histogram(part, jobs, size))
+        histogram = {m: s / share for m, s in found.items()}
+        return stats_from_histogram(histogram, jobs, input_bytes, p, "exact" if source == "scan" else "sample"), histogram
+    if source == "history":
+        share_of = {j.job_id: (ratios or {}).get(j.label, 1.0) for j in jobs}  # a job never seen may keep all of its input
+    else:
+        share_of = dict(ratios_from_syntax(jobs, bounds or {}, 1.0))
+    return G.stats_from_pages({i: r * input_bytes / p.page_bytes for i, r in share_of.items()}, input_bytes / p.page_bytes, p, source), {}
+
+
 def plan_batch(
-    df: DataFrame, jobs: list[JobSpec], p: CostParams, policy: str = "iterated", gamma: float | None = None, size: Column | None = None, input_bytes: float | None = None, fold: bool = True
+    df: DataFrame,
+    jobs: list[JobSpec],
+    p: CostParams,
+    policy: str = "iterated",
+    gamma: float | None = None,
+    size: Column | None = None,
+    input_bytes: float | None = None,
+    fold: bool = True,
+    source: str = "sample",
+    **about_source,
 ) -> Planned:
-    """One scan for the statistics of all jobs, then arithmetic on the driver."""
-    histogram = collect_histogram(mask_histogram(df, jobs, size))
+    """Statistics of all jobs from ``source``, input size from the files, then arithmetic on the driver."""
+    if source not in SOURCES:
+        raise ValueError(f"statistics come from one of {SOURCES}")
     if input_bytes is None:
-        columns = [F.coalesce(F.octet_length(F.col(c).cast("string")), F.lit(0)) for c in df.columns]
-        input_bytes = float(df.agg(F.sum(reduce(lambda a, b: a + b, columns)).cast("double")).first()[0] or 1.0)
-    stats = stats_from_histogram(histogram, jobs, input_bytes, p)
+        input_bytes = max(file_bytes(df), 1.0)
+    stats, histogram = batch_stats(df, jobs, p, source, input_bytes, size, **about_source)
     folded = fold_contained(jobs) if fold and policy not in ("separate",) else {j.job_id: [j.job_id] for j in jobs}
     leads = [s for s in stats if s.job_id in folded]
     if policy == "separate":

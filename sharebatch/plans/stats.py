@@ -7,7 +7,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from sharebatch.operators.sharing import WORD_BITS, mask_words
+from sharebatch.operators.sharing import WORD_BITS, by_signature, mask_words
 from sharebatch.plans.costmodel import CostParams
 from sharebatch.plans.grouping import JobStats, stats_from_pages
 from sharebatch.plans.jobs import JobSpec
@@ -16,8 +16,44 @@ from sharebatch.plans.jobs import JobSpec
 MAX_MASKS = 200_000
 
 
+def tuple_size(job: JobSpec) -> Column:
+    """Bytes of a job's tuple: its key as it is stored and a value of 8."""
+    return (F.octet_length(F.expr(job.map.key).cast("string")) if job.map.key_type == "string" else F.lit(8)) + F.lit(8)
+
+
+def signature_histogram(df: DataFrame, jobs: list[JobSpec]) -> DataFrame:
+    """As ``mask_histogram`` for jobs of any keys and values, in one scan: tuples of different signatures are never shared,
+    so each row counts once for each signature, with the bits of that signature's jobs and its own size."""
+    everything = []
+    for group in by_signature(jobs):
+        held = {j.job_id for j in group}
+        predicates = {j.job_id: j.predicate if j.job_id in held else F.lit(False) for j in jobs}
+        masks = [m.alias(f"mask{i}") for i, m in enumerate(mask_words(jobs, predicates))]
+        everything.append(F.struct(*masks, F.coalesce(tuple_size(group[0]), F.lit(8)).cast("bigint").alias("b")))
+    kept = df.where(reduce(lambda a, b: a | b, [j.filter for j in jobs]))
+    rows = kept.select(F.explode(F.array(*everything)).alias("x")).select("x.*")
+    names = [c for c in rows.columns if c.startswith("mask")]
+    rows = rows.where(reduce(lambda a, b: a | b, [F.col(n) != 0 for n in names]))
+    return rows.groupBy(*names).agg(F.count("*").alias("tuples"), F.sum("b").alias("bytes"))
+
+
+def file_bytes(df: DataFrame) -> float:
+    """Bytes of the input as the scan's metadata gives them; nothing is read."""
+    return float(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+
+
+def sample_files(df: DataFrame, share: float) -> tuple[DataFrame, float]:
+    """Every k-th input file and the share of the bytes it holds; of a few files, rows by chance."""
+    files = sorted(df.inputFiles())
+    step = max(1, round(1 / share))
+    if len(files) < 2 * step:
+        return df.sample(fraction=share, seed=7), share
+    picked = df.sparkSession.read.schema(df.schema).parquet(*files[::step])
+    return picked, file_bytes(picked) / file_bytes(df)
+
+
 def mask_histogram(df: DataFrame, jobs: list[JobSpec], size: Column | None = None, weight: Column | None = None) -> DataFrame:
-    """(mask0 [, mask1 ...], tuples, bytes) of accepted tuples, in one scan.
+    """(mask0 [, mask1 ...], tuples, bytes) of accepted tuples of one signature, in one scan.
 
     The union of any set of jobs is a sum over it.  ``weight``: rows that an input row stands for.
     """

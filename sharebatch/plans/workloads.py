@@ -74,6 +74,11 @@ def mixed_batch() -> list[JobSpec]:
     return out
 
 
+def wide_batch(n: int) -> list[JobSpec]:
+    """Sums per line number under ``n`` price floors."""
+    return [_job(i + 1, _A, (f"l_extendedprice > {1000 * i}",), "sum", f"price above {1000 * i}") for i in range(n)]
+
+
 def input_of(spark: SparkSession, sf_dir: str, source: str) -> DataFrame:
     return tokens(table(spark, sf_dir, "documents")) if source == "tokens" else table(spark, sf_dir, source)
 

@@ -36,8 +36,12 @@ def sessions(arrivals: DataFrame, gap: str, key: str, ts: str = "ts") -> DataFra
 
 
 def collect_batches(arrivals: DataFrame, interval: str, templates: str = "event_type", ts: str = "ts") -> DataFrame:
-    """(window_start, jobs, merged): requests of an interval, and distinct templates, that is jobs after merging equal ones."""
-    grouped = timed(arrivals, ts).groupBy(F.window(ts, interval)).agg(F.count("*").alias("jobs"), F.approx_count_distinct(templates, 0.01).alias("merged"))
+    """(window_start, jobs, merged): requests of an interval, and distinct templates, that is jobs after merging equal ones.
+
+    Exact either way: streams cannot count distinct values but keep the set of an interval's templates as state.
+    """
+    merged = F.size(F.collect_set(templates)).cast("bigint") if arrivals.isStreaming else F.count_distinct(templates)
+    grouped = timed(arrivals, ts).groupBy(F.window(ts, interval)).agg(F.count("*").alias("jobs"), merged.alias("merged"))
     return grouped.select(F.col("window.start").alias("window_start"), "jobs", "merged")
 
 

@@ -11,7 +11,8 @@ from sharebatch.plans.containment import contains, fold_contained, implies
 from sharebatch.plans.costmodel import CostParams
 from sharebatch.plans.jobs import JobBatch, JobSpec, MapSpec, Matches, ReduceSpec, common_conjuncts, partition_by_input, sharing_level
 from sharebatch.plans.metrics import count_nodes, input_scans, plan_text
-from sharebatch.plans.runtime import POLICIES, plan_batch, run_concurrently, run_groups
+from sharebatch.plans.runtime import POLICIES, SOURCES, plan_batch, run_concurrently, run_groups
+from sharebatch.plans.stats import file_bytes, sample_files, signature_histogram
 from sharebatch.sources.tables import table
 
 
@@ -80,7 +81,8 @@ def test_more_jobs_than_bits(spark):
 def test_merged_emissions_keep_multisets(spark):
     df = spark.createDataFrame([(1,)], "id int")
     x = F.struct(F.lit("x").alias("k"), F.lit(1).alias("v"))
-    merged = S.merge_emissions(df, [(0, F.array(x, x)), (1, F.array(x))], "id")
+    merged = S.merge_emissions(df, [(0, F.array(x, x)), (1, F.array(x))])
+    assert count_nodes(merged, "Exchange") == 0 and count_nodes(merged, "Union") == 0
     assert sorted((r["occ"], r["mask"]) for r in merged.collect()) == [(1, 3), (2, 1)]
 
 
@@ -111,6 +113,45 @@ def test_plan_shapes(spark, sf):
     assert "l_discount" not in read and "l_quantity" in read
 
 
+def test_mixed_group_shares_output_in_one_scan_and_exchange(spark, sf):
+    df, jobs = table(spark, sf, "lineitem"), W.mixed_batch()
+    assert S.strategy_for(jobs) == "hybrid" and len(S.by_signature(jobs)) == 3
+    for combine in (True, False):
+        plan = S.share_hybrid(df, jobs, combine)
+        assert input_scans(plan) == 1 and count_nodes(plan, "Exchange") == 1
+        assert rows(plan) == oracle(jobs, sf)
+    # tuples before the exchange: one for each signature and row, not one for each job
+    assert S.mask_signatures(df, jobs).count() < S.tag_tuples(df, jobs).count() / 2
+    wide = [JobSpec(i, "", MapSpec("l_linenumber", "1", (f"l_quantity > {i % 40}",), "int"), ReduceSpec("count")) for i in range(1, 71)]
+    few = [*wide, JobSpec(99, "", MapSpec("l_returnflag", "l_linenumber", ("l_quantity > 45",)), ReduceSpec("max"))]
+    assert rows(S.share_hybrid(df, few)) == rows(S.share_scan(df, few))
+
+
+@pytest.mark.parametrize("source", SOURCES)
+def test_planning_reads_no_column_that_jobs_do_not_name(spark, sf, source):
+    df, jobs = table(spark, sf, "lineitem"), W.mixed_batch()
+    about = {"history": {"ratios": {jobs[0].label: 0.5}}, "syntax": {"bounds": {"l_quantity": (1.0, 50.0)}}}.get(source, {})
+    planned = plan_batch(df, jobs, CostParams(m=16, fan_in=64), source=source, **about)
+    assert planned.input_bytes == file_bytes(df) > 0
+    assert sorted(i for g in planned.grouping.groups for i in g) == sorted(j.job_id for j in jobs)
+    text = plan_text(signature_histogram(df, jobs))
+    read = text[text.index("ReadSchema") :].split("\n")[0]
+    assert text.count("FileScan") == 1 or text.count("Scan parquet") >= 1
+    assert "l_quantity" in read and not any(c in read for c in ("l_discount", "l_tax", "l_orderkey", "l_shipdate"))
+
+
+def test_sampled_files_stand_for_all(spark, tmp_path):
+    spark.range(4000).selectExpr("id % 7 AS k", "id AS v").repartition(40).write.parquet(str(tmp_path / "t"))
+    df = spark.read.parquet(str(tmp_path / "t"))
+    part, share = sample_files(df, 0.1)
+    assert len(part.inputFiles()) == 4 and abs(share - 0.1) < 0.05
+    jobs = [JobSpec(i, "", MapSpec("k", "v", (f"v > {i * 1000}",), "int"), ReduceSpec("sum")) for i in range(1, 4)]
+    exact = plan_batch(df, jobs, CostParams(), source="scan")
+    rough = plan_batch(df, jobs, CostParams(), source="sample", sample_share=0.1)
+    for a, b in zip(exact.stats, rough.stats, strict=True):
+        assert abs(a.ratio - b.ratio) < 0.3 * a.ratio
+
+
 def test_containment():
     e5 = W.example_pair("E5")
     assert contains(e5[1], e5[0]) and not contains(e5[0], e5[1])
