@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import pandas as pd
+from pyspark import StorageLevel
 from pyspark.sql import Window as Wn
 from pyspark.sql import functions as F
 
@@ -421,6 +422,46 @@ def _(spark, sf):
     return sample_by_id(table(spark, sf, "documents"), "doc_id", 10).agg(F.count("*").alias("n"), F.sum("n_chars").alias("chars"))
 
 
+@query("op_sample_kinds", "SELECT 'source' AS stratum, count(DISTINCT source) AS strata, TRUE AS within FROM documents")
+def _(spark, sf):
+    """Bernoulli and stratified samples: every stratum sampled whole is kept whole, and chance stays within its bounds."""
+    docs = table(spark, sf, "documents")
+    names = [r["source"] for r in docs.select("source").distinct().collect()]  # a few sources
+    whole = docs.sampleBy("source", dict.fromkeys(names, 1.0), seed=3).agg(F.count("*").alias("w"))
+    some = docs.sample(fraction=0.3, seed=5).agg(F.count("*").alias("s"))
+    total = docs.agg(F.count("*").alias("n"), F.count_distinct("source").alias("strata"), F.count("source").alias("named"))
+    within = (F.col("w") == F.col("named")) & (F.abs(F.col("s") - 0.3 * F.col("n")) < 6 * F.sqrt(F.col("n")))
+    return total.join(whole).join(some).select(F.lit("source").alias("stratum"), "strata", within.alias("within"))
+
+
+@query("op_percentile", "SELECT l_linenumber AS key, round(quantile_cont(l_quantity, 0.5), 6) AS median, round(quantile_cont(l_extendedprice, 0.9), 4) AS p90 FROM lineitem GROUP BY 1")
+def _(spark, sf):
+    grouped = table(spark, sf, "lineitem").groupBy(F.col("l_linenumber").alias("key"))
+    return grouped.agg(F.round(F.percentile("l_quantity", 0.5), 6).alias("median"), F.round(F.percentile("l_extendedprice", 0.9), 4).alias("p90"))
+
+
+@query("op_approx_distinct", "SELECT count(DISTINCT l_partkey) AS exact, TRUE AS near FROM lineitem")
+def _(spark, sf):
+    """The sketch beside the exact count: within five standard errors."""
+    both = table(spark, sf, "lineitem").agg(F.count_distinct("l_partkey").alias("exact"), F.approx_count_distinct("l_partkey", 0.02).alias("about"))
+    return both.select("exact", (F.abs(F.col("about") - F.col("exact")) <= 0.1 * F.col("exact") + 1).alias("near"))
+
+
+_MERGED_TWICE = f"""SELECT how, l_linenumber AS key, CAST(sum({CENTS}) AS BIGINT) AS agg FROM lineitem, (VALUES ('computed again'), ('persisted'), ('checkpointed')) h(how)
+WHERE l_quantity > 10 GROUP BY how, l_linenumber"""
+
+
+@query("op_persist_contrast", _MERGED_TWICE)
+def _(spark, sf):
+    """A merged intermediate read several times: computed again, persisted, cut by a written checkpoint."""
+    merged = table(spark, sf, "lineitem").where("l_quantity > 10").select(F.col("l_linenumber").alias("key"), F.expr(CENTS).alias("v"))
+    path = scratch_path(spark, "merged")
+    merged.write.parquet(path)
+    forms = {"computed again": merged, "persisted": merged.persist(StorageLevel.DISK_ONLY), "checkpointed": spark.read.schema(merged.schema).parquet(path)}
+    outs = [df.groupBy("key").agg(F.sum("v").alias("agg")).select(F.lit(how).alias("how"), "key", "agg") for how, df in forms.items()]
+    return outs[0].unionByName(outs[1]).unionByName(outs[2])
+
+
 @query("op_token_positions", f"SELECT count(*) AS n, count(DISTINCT word) AS words FROM {_DOCS}")
 def _(spark, sf):
     return token_positions(table(spark, sf, "documents")).agg(F.count("pos").alias("n"), F.count_distinct("word").alias("words"))
