@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Iterator
 
 import pandas as pd
@@ -462,6 +463,21 @@ def _(spark, sf):
     return outs[0].unionByName(outs[1]).unionByName(outs[2])
 
 
+@query("op_sort_aggregate", "SELECT l_linenumber AS key, min(l_returnflag) AS low, max(l_linestatus) AS high, count(*) AS n FROM lineitem GROUP BY 1")
+def _(spark, sf):
+    """Aggregates of strings do not fit a hash aggregate's buffer: rows are sorted on the key instead."""
+    return table(spark, sf, "lineitem").groupBy(F.col("l_linenumber").alias("key")).agg(F.min("l_returnflag").alias("low"), F.max("l_linestatus").alias("high"), F.count("*").alias("n"))
+
+
+@query("op_catalog_table", "SELECT s_nationkey AS key, count(*) AS n FROM supplier WHERE s_acctbal > 0 GROUP BY 1")
+def _(spark, sf):
+    """An input of the catalog, bucketed on the key of its job: the aggregate needs no exchange."""
+    name = f"sharebatch_supplier_{uuid.uuid4().hex[:8]}"
+    rows = table(spark, sf, "supplier").repartition(4, "s_nationkey")
+    rows.write.bucketBy(4, "s_nationkey").option("path", scratch_path(spark, name)).format("parquet").saveAsTable(name)
+    return spark.table(name).where("s_acctbal > 0").groupBy(F.col("s_nationkey").alias("key")).agg(F.count("*").alias("n"))
+
+
 @query("op_token_positions", f"SELECT count(*) AS n, count(DISTINCT word) AS words FROM {_DOCS}")
 def _(spark, sf):
     return token_positions(table(spark, sf, "documents")).agg(F.count("pos").alias("n"), F.count_distinct("word").alias("words"))

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import functions as F
 
 from sharebatch.plans.jobs import JobSpec, MapSpec, ReduceSpec
@@ -101,3 +103,13 @@ def _(spark, sf):
     table(spark, sf, "events").repartition(3).write.parquet(folder)
     stream = C.with_watermark(C.event_stream(spark, folder, schema_of("events"), maxFilesPerTrigger=1), "40 days")
     return _text(C.run_to_end(C.tumbling(stream, "1 hour"), "tumbling_jobs", checkpointLocation=scratch_path(spark, "state")))
+
+
+@query("stream_update_mode", f"SELECT {_floor(3600)} AS window_start, count(*) AS n FROM events GROUP BY 1")
+def _(spark, sf):
+    """In update mode every micro-batch emits the windows it changed; the last count of each is the whole."""
+    folder = scratch_path(spark, "events")
+    table(spark, sf, "events").repartition(3).write.parquet(folder)
+    stream = C.event_stream(spark, folder, schema_of("events"), maxFilesPerTrigger=1)
+    seen = C.run_to_end(C.tumbling(stream, "1 hour"), f"updates_{uuid.uuid4().hex[:8]}", "update", checkpointLocation=scratch_path(spark, "state"))
+    return _text(seen.groupBy("window_start").agg(F.max("n").alias("n")))

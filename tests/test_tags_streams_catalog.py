@@ -1,4 +1,5 @@
 import os
+import time
 
 import duckdb
 import pytest
@@ -6,7 +7,10 @@ from pyspark.sql import functions as F
 
 from sharebatch.operators import tagging as T
 from sharebatch.plans import catalog
+from sharebatch.plans import workloads as W
 from sharebatch.plans.catalog_stream import JOBS
+from sharebatch.plans.costmodel import CostParams
+from sharebatch.plans.runtime import plan_batch, run_groups
 from sharebatch.sources.sinks import output_of, scratch_path, write_batch
 from sharebatch.sources.tables import read, schema_of, table
 from sharebatch.streaming import collect as C
@@ -37,6 +41,68 @@ def test_stateful_batches(spark):
     assert sorted((r["batch"], r["jobs"]) for r in done.collect()) == [(0, 10), (1, 10)]
 
 
+def _wait(done, seconds=60):
+    until = time.monotonic() + seconds
+    while not done() and time.monotonic() < until:
+        time.sleep(0.5)
+
+
+def test_batches_close_on_time(spark):
+    folder = scratch_path(spark, "arrivals")
+    spark.range(25).select(F.lit("a").alias("template"), "id").write.parquet(folder)
+    stream = spark.readStream.schema("template string, id long").parquet(folder)
+    batches = C.stateful_batcher(stream, "template", 10, 1_000)
+    running = batches.writeStream.format("memory").queryName("timed_batches").outputMode("append").option("checkpointLocation", scratch_path(spark, "s")).trigger(processingTime="1 second").start()
+    try:
+        _wait(lambda: spark.table("timed_batches").count() == 3)
+    finally:
+        running.stop()
+    assert sorted((r["batch"], r["jobs"]) for r in spark.table("timed_batches").collect()) == [(0, 10), (1, 10), (2, 5)]
+
+
+def test_arrivals_are_planned_and_run(spark, sf):
+    """Requests of an interval become jobs, are planned as a batch and run; a rerun of the batch replaces its output."""
+    folder, out = scratch_path(spark, "requests"), scratch_path(spark, "results")
+    spark.createDataFrame([("a", 10), ("b", 30), ("a", 10)], "template string, floor int").coalesce(1).write.parquet(folder)
+    df = table(spark, sf, "lineitem")
+
+    def plan_and_run(requests, number):
+        asked = sorted({(r["template"], r["floor"]) for r in requests.collect()})
+        jobs = [W._job(k, W._A, (f"l_quantity > {floor}",), "sum", name) for k, (name, floor) in enumerate(asked, 1)]
+        if jobs:
+            write_batch(run_groups(df, jobs, plan_batch(df, jobs, CostParams()).grouping), out, f"b{number}")
+
+    stream = spark.readStream.schema("template string, floor int").parquet(folder)
+    running = C.plan_each_batch(stream, "1 second", plan_and_run, scratch_path(spark, "s"))
+    try:
+        _wait(lambda: running.lastProgress is not None and running.recentProgress[0].numInputRows == 3)
+    finally:
+        running.stop()
+    got = {(r["job_id"], r["key"]): r["agg"] for r in spark.read.parquet(out).collect()}
+    want = duckdb.sql(f"SELECT k AS job, l_linenumber, sum(CAST(round(l_extendedprice * 100) AS BIGINT))::DOUBLE AS agg FROM '{sf}/lineitem.parquet', (VALUES (1, 10), (2, 30)) j(k, f) WHERE l_quantity > f GROUP BY ALL").fetchall()
+    assert got == {(k, str(line)): agg for k, line, agg in want}
+
+
+def test_rate_source_is_an_arrival_log(spark):
+    rate = spark.readStream.format("rate").option("rowsPerSecond", 20).load()
+    assert rate.isStreaming and rate.columns == ["timestamp", "value"]
+    counted = C.tumbling(rate.withColumnRenamed("timestamp", "ts"), "1 second")
+    running = counted.writeStream.format("memory").queryName("rate_windows").outputMode("complete").option("checkpointLocation", scratch_path(spark, "s")).start()
+    try:
+        _wait(lambda: spark.table("rate_windows").count() > 1)
+    finally:
+        running.stop()
+    assert spark.table("rate_windows").agg(F.max("n")).first()[0] >= 1
+
+
+def test_streamed_batches_count_templates_exactly(spark, sf):
+    folder = scratch_path(spark, "events")
+    table(spark, sf, "events").write.parquet(folder)
+    stream = C.event_stream(spark, folder, schema_of("events"))
+    got = C.run_to_end(C.collect_batches(stream, "6 hours", "user_id"), "exact_batches", checkpointLocation=scratch_path(spark, "s"))
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, C.collect_batches(table(spark, sf, "events"), "6 hours", "user_id").collect()))
+
+
 def test_stream_equals_batch(spark, sf):
     want = {tuple(r) for r in C.shared_continuous(table(spark, sf, "events"), JOBS, "6 hours").collect()}
     got = {tuple(r) for r in catalog.queries()["stream_shared_agg"](spark, sf).collect()}
