@@ -1,6 +1,11 @@
 """From raw documents to packed training sequences: five stages, each over all that the one before kept.
 
 ``run`` applies them to ``documents``; every stage's rows are written as Parquet in the shared folder and read back.
+
+Defined cases: null, empty and short texts fail the quality rules; a null source is one host and one source; of equal
+texts the largest id stays, a null id loses and repeated rows leave one; of near copies the smallest id stays, and rows
+without an id; a document taken twice by the mix is two rows; very long texts make several pieces; an empty table gives an
+empty result; further columns go along until packing, which returns its own.
 """
 
 from __future__ import annotations

@@ -9,6 +9,7 @@ from sharebatch.llm import exact_dedup as X
 from sharebatch.llm import language as G
 from sharebatch.llm import line_dedup as L
 from sharebatch.llm import ngram_join as J
+from sharebatch.llm.components import components
 from tests.llm.conftest import make
 from tests.llm.test_dedup_and_lines import _got_lines, _want_lines
 from tests.llm.test_ngram_join import brute
@@ -85,3 +86,12 @@ def test_pairs_near_the_threshold_all_link(spark, monkeypatch):
         rows.append((d, " ".join(words)))
     got = {x["doc_id"]: (x["n_shingles"], x["component_id"]) for x in J.near_components(spark.createDataFrame(rows, "doc_id long, text string"), width=5, percent=80).collect()}
     assert got == brute(rows, 5, 80)
+
+
+def test_components_by_rounds_and_in_one_task(spark):
+    r = random.Random(3)
+    pairs = [(r.randrange(400), r.randrange(400)) for _ in range(260)] + [(i, i + 1) for i in range(500, 560)] + [(7, 7)]
+    df = spark.createDataFrame(pairs, "a long, b long")
+    solved = [sorted((x["node"], x["root"]) for x in components(df, small=small).collect()) for small in (0, 1000)]
+    assert solved[0] == solved[1] and (559, 500) in solved[0]
+    assert components(df.limit(0)).count() == 0
