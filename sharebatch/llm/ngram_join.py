@@ -384,7 +384,8 @@ class _Linker:
             work, n = left.agg(F.sum((F.col("all") - F.col("main")) * F.col("all")), F.sum("all")).first()
             if not n:
                 return self.moved
-            if work <= 16 * n + 100_000 or (turn and found * 500 < n):
+            # two rounds at every size, further ones while there is much to compare and they still link
+            if turn and (work <= 16 * n + 100_000 or found * 500 < n):
                 break
             # popular sets share keys with many others: the best ones to lead
             rows = rows.withColumn("popular", F.sum("c").over(Window.partitionBy("rid")))
