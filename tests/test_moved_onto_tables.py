@@ -26,3 +26,8 @@ def check(spark, sf, name):
 def test_contained_jobs(spark, sf):
     rows = check(spark, sf, "contained_jobs")
     assert {(r["lead"], r["job_id"]) for r in rows} == {(2, 1), (2, 2)} and all(r["tuples"] == r["shared"] > 0 for r in rows)
+
+
+def test_gamma_syntax(spark, sf):
+    rows = {r["pair"]: (r["gamma"], r["measured"]) for r in check(spark, sf, "gamma_syntax")}
+    assert rows["E5"] == (0.0, 0.0) and rows["E6"] == (1.0, 1.0) and rows["E2"][0] == 0.5 and 0 < rows["E2"][1] < 1
