@@ -31,3 +31,8 @@ def test_contained_jobs(spark, sf):
 def test_gamma_syntax(spark, sf):
     rows = {r["pair"]: (r["gamma"], r["measured"]) for r in check(spark, sf, "gamma_syntax")}
     assert rows["E5"] == (0.0, 0.0) and rows["E6"] == (1.0, 1.0) and rows["E2"][0] == 0.5 and 0 < rows["E2"][1] < 1
+
+
+def test_money_saved(spark, sf):
+    (row,) = check(spark, sf, "money_saved")
+    assert (row["hours"], row["usd"]) == (8000, 800) and 0 < row["saved"] < 800
