@@ -36,3 +36,8 @@ def test_gamma_syntax(spark, sf):
 def test_money_saved(spark, sf):
     (row,) = check(spark, sf, "money_saved")
     assert (row["hours"], row["usd"]) == (8000, 800) and 0 < row["saved"] < 800
+
+
+def test_noncontiguous_gap(spark, sf):
+    (row,) = check(spark, sf, "noncontiguous_gap")
+    assert row["contiguous"] + 0.1 < row["unrestricted"] == row["pass_class"]
